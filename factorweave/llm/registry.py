@@ -2,16 +2,21 @@
 
 from __future__ import annotations
 
+from . import op2_mixing, op9_warc
 from .op3_substring import op3_substring_dedup
+from .op5_packing import op5_packing
 from .op10_suffix import op10_suffix_dedup
 
 
 def queries() -> dict:
     return {
+        "op2_source_mix": op2_mixing.op2_source_mix,
         "op3_substring_dedup": op3_substring_dedup,
+        "op5_packing": op5_packing,
+        "op9_warc": op9_warc.op9_warc,
         "op10_suffix_dedup": op10_suffix_dedup,
     }
 
 
 def oracle_sql() -> dict:
-    return {}
+    return {"op2_source_mix": op2_mixing.SQL, "op9_warc": op9_warc.SQL}
