@@ -96,3 +96,26 @@ def words_of(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     np.cumsum((ends - starts)[:-1], out=at[1:])
     hashed = mix(np.add.reduceat(parts, at) + (ends - starts).astype(U))
     return hashed, starts, ends, np.searchsorted(starts, offsets)
+
+
+def components(edges: DataFrame) -> DataFrame:
+    """Connected components of edges (a, b): rows (node, root) with root the smallest node, for all nodes of edges.
+
+    Alternating large-star and small-star rounds: every round is aggregation and equi-joins, edges
+    never outnumber the input, and rounds grow with the logarithm of a component's size.
+    """
+    e = settle(edges.select("a", "b").filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
+    seen = None
+    while True:
+        both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
+        large = both.join(least, "u").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+        least = large.groupBy("u").agg(F.min("v").alias("m"))
+        small = large.join(least, "u")
+        e = settle(small.filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v"))).filter("u <> v").distinct())
+        now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
+        if tuple(now) == seen:
+            break
+        seen = tuple(now)
+    roots = e.select(F.col("u").alias("node"), F.col("v").alias("root"))
+    return roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct())

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import op2_mixing, op9_warc
+from . import op2_mixing, op8_search, op9_warc
 from .op3_substring import op3_substring_dedup
 from .op5_packing import op5_packing
+from .op7_lattice import op7_embedding_dedup
 from .op10_suffix import op10_suffix_dedup
 
 
@@ -13,10 +14,12 @@ def queries() -> dict:
         "op2_source_mix": op2_mixing.op2_source_mix,
         "op3_substring_dedup": op3_substring_dedup,
         "op5_packing": op5_packing,
+        "op7_embedding_dedup": op7_embedding_dedup,
+        "op8_topk_search": op8_search.op8_topk_search,
         "op9_warc": op9_warc.op9_warc,
         "op10_suffix_dedup": op10_suffix_dedup,
     }
 
 
 def oracle_sql() -> dict:
-    return {"op2_source_mix": op2_mixing.SQL, "op9_warc": op9_warc.SQL}
+    return {"op2_source_mix": op2_mixing.SQL, "op8_topk_search": op8_search.SQL, "op9_warc": op9_warc.SQL}
