@@ -198,7 +198,7 @@ def dealt(keys: np.ndarray, docs: np.ndarray, many: np.ndarray, bucket: np.ndarr
 
 
 def deal_blocks(df: DataFrame, doc_id: str, text: str) -> DataFrame:
-    n = 2 * shuffle_width(df.sparkSession)
+    n = shuffle_width(df.sparkSession)
     return df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(n)).cast("int").alias("block"), "doc_id", "text")
 
 
