@@ -12,7 +12,10 @@ from .op10_suffix import op10_suffix_dedup
 
 
 def queries() -> dict:
+    import corpus_pipeline
+
     return {
+        "pipeline": corpus_pipeline.run,
         "op1_line_dedup": op1_lines.op1_line_dedup,
         "op2_source_mix": op2_mixing.op2_source_mix,
         "op3_substring_dedup": op3_substring_dedup,
