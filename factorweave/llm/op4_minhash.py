@@ -9,7 +9,7 @@ m / (n1 + n2 - m), the Jaccard measure for texts in the same order.
 
 Equal texts are one node. In every bucket of a sketch a leader is compared with the rest, and
 verified pairs become components; in buckets that still hold several components, more leaders are
-tried (twice as many each round) until every pair of different components in a bucket has been
+tried (eight times as many each round) until every pair of different components in a bucket has been
 compared. No bucket's pairs are listed, and hot leaders are salted.
 """
 
@@ -176,36 +176,34 @@ def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k
     heads = known.join(equal, (known.h1 == equal.h1) & (known.h2 == equal.h2) & (known.doc_id == equal.node)).select("node", "n", "sketch")
     entries = heads.select("node", "n", F.explode("sketch").alias("key")).distinct()
     several = entries.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).filter("lo < hi").select("key")
-    entries = settle(entries.join(several, "key"))
-    need = entries.select("node").distinct()
-    items = settle(docs.join(need, F.col("doc_id") == F.col("node")).select("node", "text").mapInArrow(items_of(k), "node long, items binary"))
-    links, compared, round_ = None, None, 0
+    live = settle(entries.join(several, "key").withColumn("root", F.col("node")))
+    items = settle(docs.join(live.select("node").distinct(), F.col("doc_id") == F.col("node")).select("node", "text").mapInArrow(items_of(k), "node long, items binary"))
+    links, compared, leaders_ = copies, None, 1
     while True:
-        if links is None:
-            live = entries
-        else:
-            roots = components(links)
-            live = entries.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-            mixed = live.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("key")
-            live = live.join(mixed, "key")
-        split = live.withColumn("part", F.pmod(F.xxhash64("node", "key"), F.lit(2**round_)))
-        leaders = split.groupBy("key", "part").agg(F.min(F.struct(F.xxhash64("node", "key", F.lit(round_)).alias("o"), "node", "n", *(["root"] if links is not None else []))).alias("l"))
-        pairs = live.join(leaders, "key").filter("node <> l.node AND 10 * least(n, l.n) >= 8 * greatest(n, l.n) - 10")
-        if links is not None:
-            pairs = pairs.filter("root <> l.root")
+        part = F.pmod(F.xxhash64("node", "key"), F.lit(leaders_))
+        leaders = live.groupBy("key", part.alias("part")).agg(F.min(F.struct(F.xxhash64("node", "key", F.lit(leaders_)).alias("o"), "node", "n", "root")).alias("l"))
+        pairs = live.join(leaders, "key").filter("root <> l.root AND 10 * least(n, l.n) >= 8 * greatest(n, l.n) - 10")
         pairs = pairs.select(F.greatest("node", "l.node").alias("b"), F.least("node", "l.node").alias("a")).distinct()
-        if compared is not None:
-            pairs = pairs.join(compared, ["a", "b"], "left_anti")
-        pairs = settle(pairs)
-        if links is not None and pairs.isEmpty():
-            if (live.groupBy("key").count().agg(F.max("count")).first()[0] or 0) <= 2**round_:
+        pairs = settle(pairs if compared is None else pairs.join(compared, ["a", "b"], "left_anti"))
+        if pairs.isEmpty():
+            largest = live.groupBy("key").count().agg(F.max("count")).first()[0] or 0
+            if largest <= leaders_:  # every member has led
                 break
-            round_ += 2
+            leaders_ *= 8
             continue
         compared = pairs if compared is None else compared.unionByName(pairs)
         fresh = settle(verified(pairs, items, threshold))
-        links = fresh if links is None else links.unionByName(fresh)
-        round_ += 1
+        leaders_ *= 8
+        if fresh.isEmpty():
+            continue
+        links = links.unionByName(fresh)
+        # buckets that have become one component leave: components only grow together
+        of = live.select("node", "root").distinct()
+        over = fresh.join(of.select(F.col("node").alias("a"), F.col("root").alias("ra")), "a").join(of.select(F.col("node").alias("b"), F.col("root").alias("rb")), "b")
+        now = components(over.select(F.col("ra").alias("a"), F.col("rb").alias("b"))).select(F.col("node").alias("root"), F.col("root").alias("new"))
+        live = live.join(now, "root", "left").select("key", "node", "n", F.coalesce("new", "root").alias("root"))
+        mixed = live.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("key")
+        live = settle(live.join(mixed, "key"))
     roots = components(copies.unionByName(links))
     return rows.select("doc_id").join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("class_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)))
 
