@@ -103,10 +103,11 @@ def cross_grams(rows: DataFrame, by: Sequence[str], left: str, right: str, ranks
 
         acc: dict = {}
         for b in batches:
-            b = pa.Table.from_batches([b]).filter(pc.and_(pc.is_valid(pc.field(left)), pc.is_valid(pc.field(right))))
+            b = pa.Table.from_batches([b])
+            b = b.filter(pc.and_kleene(pc.is_valid(b["l_"]), pc.is_valid(b["r_"])))
             if not b.num_rows:
                 continue
-            x, y = row_arrays(b[left].combine_chunks(), ranks[0]), row_arrays(b[right].combine_chunks(), ranks[1])
+            x, y = row_arrays(b["l_"].combine_chunks(), ranks[0]), row_arrays(b["r_"].combine_chunks(), ranks[1])
             keys = list(zip(*(b[c].to_pylist() for c in by)))
             where: dict = {}
             for i, k in enumerate(keys):
@@ -119,7 +120,7 @@ def cross_grams(rows: DataFrame, by: Sequence[str], left: str, right: str, ranks
             yield pa.record_batch([pa.array([str(v) for v in c], pa.string()) for c in cols[:-2]] + [pa.array(cols[-2], pa.int32()), pa.array(cols[-1], pa.float64())], [*by, "p", "s"])
 
     schema = ", ".join(f"{c} string" for c in by) + ", p int, s double"
-    total = rows.select(*by, left, right).mapInArrow(f, schema).groupBy(*by, "p").agg(F.sum("s").alias("s"))
+    total = rows.select(*by, F.col(left).alias("l_"), F.col(right).alias("r_")).mapInArrow(f, schema).groupBy(*by, "p").agg(F.sum("s").alias("s"))
     out: dict = {}
     for x in total.collect():
         key = tuple(x[c] for c in by)
