@@ -63,7 +63,7 @@ class Link:
 
 
 def probability(x: np.ndarray, w: np.ndarray) -> np.ndarray:
-    return 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
+    return 1 / (1 + np.exp(-np.clip(x @ w.astype(x.dtype), -30, 30).astype(float)))
 
 
 def fit(x: np.ndarray, y: np.ndarray, ridge: float = 0.1, steps: int = 12) -> np.ndarray:
@@ -73,8 +73,8 @@ def fit(x: np.ndarray, y: np.ndarray, ridge: float = 0.1, steps: int = 12) -> np
     penalty[-1] = 1e-3
     for _ in range(steps):
         p = probability(x, w)
-        g = x.T @ (p - y) + penalty * w
-        h = (x * (p * (1 - p) + 1e-6)[:, None]).T @ x + np.diag(penalty)
+        g = (x.T @ (p - y).astype(x.dtype)).astype(float) + penalty * w
+        h = ((x * (p * (1 - p) + 1e-6).astype(x.dtype)[:, None]).T @ x).astype(float) + np.diag(penalty)
         step = np.linalg.solve(h, g)
         w -= step
         if np.abs(step).max() < 1e-4:
@@ -96,13 +96,13 @@ def featured(vocabularies: list[np.ndarray]):
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for a, b, words, bounds in folded(batch["text"]):
-                x = np.concatenate([counts(words, bounds, v) for v in vocabularies], 1).astype(np.float32)
+                x = np.minimum(np.concatenate([np.expm1(counts(words, bounds, v)) for v in vocabularies], 1).round(), 255).astype(np.uint8)
                 yield pa.record_batch([batch["key"][a:b], batch["y"][a:b], pa.array([r.tobytes() for r in x], pa.binary())], ["key", "y", "x"])
 
     return f
 
 
-def train_chain(docs: DataFrame, labels: DataFrame, categories: dict[str, Column], doc_id: str = "doc_id", text: str = "text", max_labelled: int = 20_000, words: int = 256, folds: int = 5, least_documents: int = 5) -> list[Link]:
+def train_chain(docs: DataFrame, labels: DataFrame, categories: dict[str, Column], doc_id: str = "doc_id", text: str = "text", max_labelled: int = 20_000, words: int = 128, folds: int = 5, least_documents: int = 5) -> list[Link]:
     """categories: name -> condition on `labels` (null: not a label of that category, the row is left out), in chain order.
 
     Documents without a label, labels without a document and null texts don't train. Rows that
@@ -123,14 +123,14 @@ def train_chain(docs: DataFrame, labels: DataFrame, categories: dict[str, Column
         z = (F.col(f"p{i}") - F.col("n") * share) / F.sqrt(F.col("n") * F.lit(share * (1 - share)) + 1e-9)
         best = stats.select("word", F.abs(z).alias("z")).filter("z > 4").orderBy(F.desc("z"), "word").limit(words).collect()
         vocabularies.append(np.sort(np.array([r.word for r in best], np.int64)))
-    data = sorted(rows.select("key", "y", "text").mapInArrow(featured(vocabularies), "key long, y array<double>, x binary").collect(), key=lambda r: (r.key, r.x))
-    key = np.array([r.key for r in data])
-    target = np.array([r.y for r in data])
-    x = np.array([np.frombuffer(r.x, np.float32) for r in data], float).reshape(len(data), -1)
+    data = rows.select("key", "y", "text").mapInArrow(featured(vocabularies), "key long, y array<double>, x binary").toArrow().sort_by([("key", "ascending"), ("x", "ascending")])  # max_labelled rows of a byte a word
+    key = data["key"].to_numpy()
+    target = np.array(data["y"].to_pylist())
+    x = np.frombuffer(b"".join(data["x"].to_pylist()), np.uint8).reshape(len(data), -1)
     fold = (np.abs(key) * 2654435761 >> 7) % folds
     chain, before, at = [], np.zeros((len(data), 0)), 0
     for i, name in enumerate(categories):
-        own = np.column_stack([x[:, at : at + len(vocabularies[i])], before, np.ones(len(data))])
+        own = np.column_stack([np.log1p(x[:, at : at + len(vocabularies[i])], dtype=np.float32), before, np.ones(len(data))]).astype(np.float32)
         at += len(vocabularies[i])
         weights, out = fit(own, target[:, i]), np.zeros(len(data))
         for k in range(folds):
