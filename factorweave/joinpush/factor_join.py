@@ -87,12 +87,12 @@ def factored_join(t: CooTensor, u: CooTensor, on: Sequence[str], rank: int = 10,
     return best[1], best[2]
 
 
-def complex_query(left: CooTensor, right: CooTensor, dim: CooTensor, on: Sequence[str], plan: str = "join_first+factor_first", rank: int = 10, models: dict[str, CpModel] | None = None, chooser: str = "density", max_sweeps: int = 50, tol: float = 1e-5, **als) -> CpModel:
+def complex_query(left: CooTensor, right: CooTensor, dim: CooTensor, on: Sequence[str], plan: str = "join_first+factor_first", rank: int = 10, models: dict[str, CpModel] | None = None, chooser: str = "density", max_sweeps: int = 50, tol: float = 1e-5, als_sweeps: int = 50, als_tol: float = 1e-4, seed: int = 0) -> CpModel:
     """Decompose((left union right) join dim) by one of three plans; `models` may hold left, right, dim for re-use."""
-    from ..combine.baselines import merge_first
     from ..combine.factor_first import factor_first, merged
     from ..combine.selection import choose_common
 
+    als = {"max_sweeps": als_sweeps, "tol": als_tol, "seed": seed}
     if plan == "merge_join_decompose":
         from ..relational.ops import union
 
@@ -100,8 +100,7 @@ def complex_query(left: CooTensor, right: CooTensor, dim: CooTensor, on: Sequenc
     if plan == "join_first+factor_first":
         a, b = join(left, dim, on), join(right, dim, on)
         a, b = a.with_cells(settle(a.cells)), b.with_cells(settle(b.cells))
-        names = {"als_" + k if k in ("tol",) else {"max_sweeps": "als_sweeps"}.get(k, k): v for k, v in als.items()}
-        return factor_first(a, b, rank, chooser=chooser, max_sweeps=max_sweeps, tol=tol, **names)
+        return factor_first(a, b, rank, chooser=chooser, max_sweeps=max_sweeps, tol=tol, als_sweeps=als_sweeps, als_tol=als_tol, seed=seed)
     if plan == "factor_join+factor_first":
         models = dict(models or {})
         todo = {k: t for k, t in (("left", left), ("right", right)) if k not in models}

@@ -322,8 +322,8 @@ def _choose_sql(measure: str) -> str:
     elif measure == "overlap_weighted_norm":
         a, b = (f"{lam[t]} * {norm[t]}" for t in "pq")
     elif measure == "overlap_fit":
-        ctes.append(("both", "SELECT * FROM l INTERSECT SELECT * FROM r"))
-        a, b = (O.fit1("both", [f"c{t}{n}" for n in range(3)], f"({lam[t]})") for t in "pq")
+        ctes.append(("shared", "SELECT * FROM l INTERSECT SELECT * FROM r"))
+        a, b = (O.fit1("shared", [f"c{t}{n}" for n in range(3)], f"({lam[t]})") for t in "pq")
     else:
         ctes.append(("whole", "SELECT i0, i1, i2, max(v) AS v FROM (SELECT * FROM l UNION ALL SELECT * FROM r) GROUP BY ALL"))
         for t in "pq":
@@ -375,9 +375,9 @@ def _join_first_sql() -> str:
 
 
 query("join_first_r1", _join_first_sql())(lambda s, d: model_rows(join_first(tensor(s, d, "T1"), words(s, d), ["part"], 1, max_sweeps=1, tol=0)))
-query("plan_a_r1", _join_first_sql())(lambda s, d: model_rows(complex_query(*pair(s, d, "T1"), words(s, d), ["part"], "merge_join_decompose", 1, max_sweeps=1, tol=0)))
+query("plan_a_r1", _join_first_sql())(lambda s, d: model_rows(complex_query(*pair(s, d, "T1"), words(s, d), ["part"], "merge_join_decompose", 1, als_sweeps=1, als_tol=0)))
 for _pl, _name in (("join_first+factor_first", "plan_b_r1"), ("factor_join+factor_first", "plan_c_r1")):
-    query(_name)(lambda s, d, p=_pl: model_rows(complex_query(*pair(s, d, "T1"), words(s, d), ["part"], p, 1, chooser="left", max_sweeps=2, tol=0)))
+    query(_name)(lambda s, d, p=_pl: model_rows(complex_query(*pair(s, d, "T1"), words(s, d), ["part"], p, 1, chooser="left", max_sweeps=2, tol=0, als_sweeps=1, als_tol=0)))
 
 
 @query("success_rate", """WITH r(measure, fit_left, fit_right, choice) AS (VALUES ('density', 0.31, 0.29, 'left'), ('density', 0.22, 0.25, 'left'), ('overlap_fit', 0.4, 0.4, 'right'), ('overlap_fit', 0.1, 0.3, 'left'))
@@ -411,6 +411,24 @@ def _(s, d):
     return both.withColumn("made", F.last("made", True).over(w)).filter("count IS NOT NULL").select("day", "made", F.col("count").alias("n"))
 
 
+@query("fold_three")
+def _(s, d):
+    """Three sources of ten days each, merged one after the other."""
+    t = tensor(s, d, "T7")
+    t = t.with_cells(settle(t.cells))
+    low = t.cells.agg(F.min("i2")).first()[0]
+    thirds = [t.with_cells(t.cells.filter(F.col("i2").between(low + 10 * k, low + 10 * k + 10))) for k in range(3)]
+    return model_rows(factor_first.fold_sources(thirds, 1, chooser="left", als_sweeps=2, als_tol=0, max_sweeps=2, tol=0))
+
+
+@query("tucker_small")
+def _(s, d):
+    from .decompose.tucker import tucker_hooi
+
+    m = tucker_hooi(tensor(s, d, "T8"), (3, 2, 2), 2)
+    return one_row(s, fit=m.fit)
+
+
 # ---- rank 10 ------------------------------------------------------------------------------------
 
 
