@@ -180,6 +180,8 @@ def unpacked(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 def distinct(keys: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Distinct keys, their smallest document, whether a larger one has them too, first places."""
+    if not len(keys):
+        return keys, docs, np.zeros(0, bool), np.zeros(0, np.int64)
     order = np.lexsort((docs, keys))
     k, d = keys[order], docs[order]
     heads = np.ones(len(k), bool)
