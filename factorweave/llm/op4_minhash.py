@@ -8,9 +8,11 @@ within the band that the threshold leaves. With m items in the chain the similar
 m / (n1 + n2 - m), the Jaccard measure for texts in the same order.
 
 Equal texts are one node. In every bucket of a sketch a leader is compared with the rest, and
-verified pairs become components; in buckets that still hold several components, more leaders are
-tried (eight times as many each round) until every pair of different components in a bucket has been
-compared. No bucket's pairs are listed, and hot leaders are salted.
+verified pairs become components. In buckets that still hold several, eight leaders (all members,
+where they are no more) are compared with the members of other components. Pairs stay linear in the
+entries, no bucket's pairs are listed, and hot leaders are salted. Two texts of a class share about
+ten sketches, each with leaders of its own; a class could come apart only where texts are similar
+to no leader of any bucket they share.
 """
 
 from __future__ import annotations
@@ -29,6 +31,8 @@ from .windows import chained
 CHUNK = 2 << 20
 #: pairs of one leader that meet in a task
 PAIRS = 500
+#: leaders of a bucket that still holds several components after the first round
+LEADERS = 8
 NODES = "doc_id long, h1 long, h2 long, n int, sketch array<long>"
 
 
@@ -160,6 +164,14 @@ def verified(pairs: DataFrame, items: DataFrame, threshold: float) -> DataFrame:
     return both.select("a", "b", "x", "y").mapInArrow(aligned(threshold), "a long, b long")
 
 
+def leader_pairs(live: DataFrame, count: int) -> DataFrame:
+    """Distinct pairs (a, b) of a bucket's leaders with its members of other roots and like length: at most `count` for each entry."""
+    part = F.pmod(F.xxhash64("node", "key"), F.lit(count))
+    leaders = live.groupBy("key", part.alias("part")).agg(F.min(F.struct(F.xxhash64("node", "key", F.lit(count)).alias("o"), "node", "n", "root")).alias("l"))
+    pairs = live.join(leaders, "key").filter("root <> l.root AND 10 * least(n, l.n) >= 8 * greatest(n, l.n) - 10")
+    return settle(pairs.select(F.greatest("node", "l.node").alias("b"), F.least("node", "l.node").alias("a")).distinct())
+
+
 def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = 5, threshold: float = 0.8, sketches: int = 32, picked: int = 5, seed: int = 3) -> DataFrame:
     """Classes of near-duplicates: doc_id, class_id (smallest doc_id of the class), kept.
 
@@ -178,33 +190,17 @@ def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k
     several = entries.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).filter("lo < hi").select("key")
     live = settle(entries.join(several, "key").withColumn("root", F.col("node")))
     items = settle(docs.join(live.select("node").distinct(), F.col("doc_id") == F.col("node")).select("node", "text").mapInArrow(items_of(k), "node long, items binary"))
-    links, compared, leaders_ = copies, None, 1
-    while True:
-        part = F.pmod(F.xxhash64("node", "key"), F.lit(leaders_))
-        leaders = live.groupBy("key", part.alias("part")).agg(F.min(F.struct(F.xxhash64("node", "key", F.lit(leaders_)).alias("o"), "node", "n", "root")).alias("l"))
-        pairs = live.join(leaders, "key").filter("root <> l.root AND 10 * least(n, l.n) >= 8 * greatest(n, l.n) - 10")
-        pairs = pairs.select(F.greatest("node", "l.node").alias("b"), F.least("node", "l.node").alias("a")).distinct()
-        pairs = settle(pairs if compared is None else pairs.join(compared, ["a", "b"], "left_anti"))
-        if pairs.isEmpty():
-            largest = live.groupBy("key").count().agg(F.max("count")).first()[0] or 0
-            if largest <= leaders_:  # every member has led
-                break
-            leaders_ *= 8
-            continue
-        compared = pairs if compared is None else compared.unionByName(pairs)
-        fresh = settle(verified(pairs, items, threshold))
-        leaders_ *= 8
-        if fresh.isEmpty():
-            continue
-        links = links.unionByName(fresh)
-        # buckets that have become one component leave: components only grow together
-        of = live.select("node", "root").distinct()
-        over = fresh.join(of.select(F.col("node").alias("a"), F.col("root").alias("ra")), "a").join(of.select(F.col("node").alias("b"), F.col("root").alias("rb")), "b")
-        now = components(over.select(F.col("ra").alias("a"), F.col("rb").alias("b"))).select(F.col("node").alias("root"), F.col("root").alias("new"))
-        live = live.join(now, "root", "left").select("key", "node", "n", F.coalesce("new", "root").alias("root"))
-        mixed = live.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("key")
-        live = settle(live.join(mixed, "key"))
-    roots = components(copies.unionByName(links))
+    first = settle(verified(leader_pairs(live, 1), items, threshold))
+    # roots by two hops over the links found: equal roots are one component, so their pairs need no look
+    hop = first.unionByName(first.select(F.col("b").alias("a"), F.col("a").alias("b"))).groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("r"))
+    hop = settle(hop.select(F.col("a").alias("node"), "r"))
+    two = hop.join(hop.select(F.col("node").alias("r"), F.col("r").alias("rr")), "r", "left").select("node", F.coalesce("rr", "r").alias("r"))
+    live = live.drop("root").join(two, "node", "left").withColumn("root", F.coalesce("r", "node")).drop("r")
+    mixed = live.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("key")
+    live = settle(live.join(mixed, "key"))
+    second = verified(leader_pairs(live, LEADERS), items, threshold)
+    links = copies.unionByName(first).unionByName(second)
+    roots = components(links)
     return rows.select("doc_id").join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("class_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)))
 
 
