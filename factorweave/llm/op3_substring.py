@@ -18,8 +18,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import read
-from .windows import Block, Shape, covered, repeats
+from .common import WORD_PATTERN, read
+from .windows import Block, Shape, covered, repeats, spans_sql
 
 SCHEMA = "doc_id long, n_words long, n_removed long, n_spans long, kept_sha256 string, kept string"
 
@@ -61,3 +61,14 @@ def substring_dedup(df: DataFrame, width: int = 13, minimiser: int = 7, doc_id:
 
 def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup(read(spark, sf_dir, "documents"), with_text=False).select("doc_id", "n_words", "n_removed", "kept_sha256", "n_spans")
+
+
+SQL = f"""
+WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '{WORD_PATTERN}') AS x, len(x)::BIGINT AS n FROM documents),
+u AS (SELECT doc_id, x, unnest(range(n - 12)) AS p FROM d WHERE n >= 13),
+g AS (SELECT doc_id, p, array_to_string(x[p + 1:p + 13], ' ') AS k FROM u),
+{spans_sql(13)},
+k AS (SELECT doc_id, string_agg(array_to_string(x[t.a + 1:t.b], ' '), ' ' ORDER BY t.a) FILTER (t.b > t.a) AS kept FROM t JOIN d USING (doc_id) GROUP BY doc_id)
+SELECT d.doc_id, d.n AS n_words, coalesce(n_removed, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256, coalesce(n_spans, 0)::BIGINT AS n_spans
+FROM d LEFT JOIN c USING (doc_id) LEFT JOIN k USING (doc_id)
+"""

@@ -336,3 +336,15 @@ def repeats(df: DataFrame, shape: Shape, finish: Callable, schema: str, doc_id:
         return finish(Block.of(table), replies)
 
     return texts.groupBy("block").cogroup(first.unionByName(second).groupBy("block")).applyInArrow(last, schema)
+
+
+def spans_sql(width: int) -> str:
+    """CTEs over d(doc_id, n) and g(doc_id, p, k), k the window at p: s(doc_id, a, b) are the maximal removed runs, t(doc_id, a, b) what stays between them."""
+    return f"""
+f AS (SELECT k, min(doc_id) AS m FROM g GROUP BY k),
+w AS (SELECT doc_id, p, lag(p) OVER (PARTITION BY doc_id ORDER BY p) AS q FROM g JOIN f USING (k) WHERE doc_id > m),
+i AS (SELECT doc_id, p, sum((q IS NULL OR p > q + {width})::INT) OVER (PARTITION BY doc_id ORDER BY p) AS island FROM w),
+s AS (SELECT doc_id, min(p) AS a, max(p) + {width} AS b FROM i GROUP BY doc_id, island),
+t AS (SELECT doc_id, coalesce(lag(b) OVER o, 0) AS a, a AS b FROM s WINDOW o AS (PARTITION BY doc_id ORDER BY a)
+      UNION ALL SELECT d.doc_id, coalesce(max(s.b), 0), min(d.n) FROM d LEFT JOIN s USING (doc_id) GROUP BY d.doc_id),
+c AS (SELECT doc_id, count(*)::BIGINT AS n_spans, sum(b - a)::BIGINT AS n_removed FROM s GROUP BY doc_id)"""
