@@ -11,7 +11,7 @@ from ..decompose.als import cp_als, cp_als_batched
 from ..io.session import settle
 from ..linalg.products import grams, hadamard, pseudo_inverse
 from ..measure.fit import fit
-from ..model.factors import CpModel, absorb, map_rows, wide
+from ..model.factors import CpModel, absorb, map_rows, normalize, wide
 from ..model.tensor import CooTensor
 from ..relational.ops import join
 
@@ -107,8 +107,8 @@ def complex_query(left: CooTensor, right: CooTensor, dim: CooTensor, on: Sequenc
         models |= cp_als_batched(todo, rank, **als)
         if "dim" not in models:
             models["dim"] = cp_als(dim, rank, **als)
-        p = factor_join(models["left"], models["dim"], left, dim, on, "compress", rank)
-        q = factor_join(models["right"], models["dim"], right, dim, on, "compress", rank)
+        p = normalize(factor_join(models["left"], models["dim"], left, dim, on, "compress", rank))
+        q = normalize(factor_join(models["right"], models["dim"], right, dim, on, "compress", rank))
         side = chooser if chooser in ("left", "right") else choose_common(left, right, p, q, "density")[0]
         return merged(p, q, side, max_sweeps=max_sweeps, tol=tol)[0]
     raise ValueError(f"unknown plan {plan}")

@@ -376,8 +376,35 @@ def _join_first_sql() -> str:
 
 query("join_first_r1", _join_first_sql())(lambda s, d: model_rows(join_first(tensor(s, d, "T1"), words(s, d), ["part"], 1, max_sweeps=1, tol=0)))
 query("plan_a_r1", _join_first_sql())(lambda s, d: model_rows(complex_query(*pair(s, d, "T1"), words(s, d), ["part"], "merge_join_decompose", 1, als_sweeps=1, als_tol=0)))
-for _pl, _name in (("join_first+factor_first", "plan_b_r1"), ("factor_join+factor_first", "plan_c_r1")):
-    query(_name)(lambda s, d, p=_pl: model_rows(complex_query(*pair(s, d, "T1"), words(s, d), ["part"], p, 1, chooser="left", max_sweeps=2, tol=0, als_sweeps=1, als_tol=0)))
+
+
+def _join_ctes(left: str, right: str, name: str) -> tuple[str, str]:
+    return name, f"SELECT t.i0, t.i1, t.i2, w.i1 AS i3, t.v * w.v AS v FROM {left} t JOIN {right} w ON t.i1 = w.i0"
+
+
+def _plan_b_sql() -> str:
+    base = [("t", O.CELLS["T1"]), ("w", f"SELECT * FROM {O.DW} x"), ("l0", O.side("t", True)), ("r0", O.side("t", False)), _join_ctes("l0", "w", "l"), _join_ctes("r0", "w", "r")]
+    a, p = O.als1("l", 4, 1, "p")
+    b, q = O.als1("r", 4, 1, "q")
+    m, u = O.merge1(p, q, "left", 2)
+    return O.with_([*base, *a, *b, *m], O.model1(u))
+
+
+def _plan_c_sql() -> str:
+    base = [("t", O.CELLS["T1"]), ("w", f"SELECT * FROM {O.DW} x"), ("l", O.side("t", True)), ("r", O.side("t", False))]
+    d, z = O.als1("w", 2, 1, "z")
+    ctes, sides = [*base, *d], []
+    for s in "lr":
+        a, p = O.als1(s, 3, 1, f"{s}a")
+        ctes += a
+        ctes.append((f"{s}j1", f"SELECT x.idx AS idx, x.f * y.f AS f FROM {p[1]} x JOIN {z[0]} y ON x.idx = y.idx"))
+        sides.append([p[0], f"{s}j1", p[2], z[1]])
+    m, u = O.merge1(*sides, "left", 2)
+    return O.with_([*ctes, *m], O.model1(u))
+
+
+for _pl, _name, _sql in (("join_first+factor_first", "plan_b_r1", _plan_b_sql()), ("factor_join+factor_first", "plan_c_r1", _plan_c_sql())):
+    query(_name, _sql)(lambda s, d, p=_pl: model_rows(complex_query(*pair(s, d, "T1"), words(s, d), ["part"], p, 1, chooser="left", max_sweeps=2, tol=0, als_sweeps=1, als_tol=0)))
 
 
 @query("success_rate", """WITH r(measure, fit_left, fit_right, choice) AS (VALUES ('density', 0.31, 0.29, 'left'), ('density', 0.22, 0.25, 'left'), ('overlap_fit', 0.4, 0.4, 'right'), ('overlap_fit', 0.1, 0.3, 'left'))
