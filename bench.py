@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 import os
+import sys
 import time
 
 from pyspark.sql import SparkSession
@@ -30,11 +31,12 @@ def main() -> None:
         at = time.perf_counter()
         out = f()
         seconds[name] = round(time.perf_counter() - at, 2)
+        print(name, seconds[name], file=sys.stderr, flush=True)
         return out
 
     for q in ("t_occurrence_t1", "t_join", "mttkrp_3_broadcast"):
         run(q, lambda q=q: QUERIES[q](spark, SF).write.format("noop").mode("overwrite").save())
-    sweeps = {"max_sweeps": 4, "tol": 0}
+    sweeps = {"max_sweeps": 3, "tol": 0}
     a, b = run("pair_T1_S20", lambda: pair_of(spark, SF, "T1", 0.2))
     w = whole_of(a, b)
     m = run("decompose_sources_batched", lambda: cp_als_batched({"l": a, "r": b}, 10, **sweeps))
