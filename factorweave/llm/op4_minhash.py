@@ -11,7 +11,7 @@ Equal texts are one node. In every bucket of a sketch a leader is compared with
 verified pairs become components. In buckets that still hold several, eight leaders (all members,
 where they are no more) are compared with the members of other components. Pairs stay linear in the
 entries, no bucket's pairs are listed, and hot leaders are salted. Two texts of a class share about
-ten sketches, each with leaders of its own; a class could come apart only where texts are similar
+ten sketches; a class could come apart only where texts are similar
 to no leader of any bucket they share.
 """
 
@@ -165,9 +165,11 @@ def verified(pairs: DataFrame, items: DataFrame, threshold: float) -> DataFrame:
 
 
 def leader_pairs(live: DataFrame, count: int) -> DataFrame:
-    """Distinct pairs (a, b) of a bucket's leaders with its members of other roots and like length: at most `count` for each entry."""
+    """Distinct pairs (a, b) of a bucket's leaders with its members of other roots and like length: at most `count` for each entry.
+
+    A leader has the smallest hash of its node, whatever the bucket, so the buckets of one family tend to share it."""
     part = F.pmod(F.xxhash64("node", "key"), F.lit(count))
-    leaders = live.groupBy("key", part.alias("part")).agg(F.min(F.struct(F.xxhash64("node", "key", F.lit(count)).alias("o"), "node", "n", "root")).alias("l"))
+    leaders = live.groupBy("key", part.alias("part")).agg(F.min(F.struct(F.xxhash64("node", F.lit(count)).alias("o"), "node", "n", "root")).alias("l"))
     pairs = live.join(leaders, "key").filter("root <> l.root AND 10 * least(n, l.n) >= 8 * greatest(n, l.n) - 10")
     return settle(pairs.select(F.greatest("node", "l.node").alias("b"), F.least("node", "l.node").alias("a")).distinct())
 
