@@ -28,7 +28,8 @@ from pyspark.sql import functions as F
 from .common import MIX_1, STEP, U, components, mix, read, settle, text_buffers, words_of
 from .windows import chained
 
-CHUNK = 2 << 20
+#: bytes of text hashed at a time
+CHUNK = 1 << 19
 #: pairs of one leader that meet in a task
 PAIRS = 500
 #: leaders of a bucket that still holds several components after the first round
@@ -63,7 +64,7 @@ def labelled(words: np.ndarray, bounds: np.ndarray, k: int) -> tuple[np.ndarray,
 
 def sketch_of(items: np.ndarray, factors: np.ndarray, picked: int) -> np.ndarray:
     n, out = len(items), []
-    step = max(1, (1 << 21) // max(n, 1))
+    step = max(1, (1 << 18) // max(n, 1))
     for s in range(0, len(factors), step):
         f = factors[s : s + step]
         if n > picked:
@@ -82,16 +83,24 @@ def factors_of(sketches: int, seed: int) -> np.ndarray:
     return np.random.Generator(np.random.PCG64(seed)).integers(1, 2**63, sketches, dtype=np.uint64) * U(2) + U(1)
 
 
+def parts_of(batch: pa.RecordBatch) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """(first row, end row, word hashes, index of each text's first word) by chunks of whole texts."""
+    raw, offsets = text_buffers(batch["text"])
+    a = 0
+    while a < len(batch):
+        b = max(a + 1, int(np.searchsorted(offsets, offsets[a] + CHUNK, "right")) - 1)
+        words, _, _, bounds = words_of(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+        yield a, b, words, bounds
+        a = b
+
+
 def sketch_texts(k: int, sketches: int, picked: int, seed: int):
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         factors = factors_of(sketches, seed)
         for batch in batches:
-            raw, offsets = text_buffers(batch["text"])
-            a, cols = 0, [[], [], [], []]
-            while a < len(batch):
-                b = max(a + 1, int(np.searchsorted(offsets, offsets[a] + CHUNK, "right")) - 1)
-                words, _, _, bounds = words_of(raw[offsets[a] : offsets[b]], offsets[a : b + 1] - offsets[a])
+            for a, b, words, bounds in parts_of(batch):
                 items, first = labelled(words, bounds, k)
+                cols = [[], [], [], []]
                 for i in range(b - a):
                     w = words[bounds[i] : bounds[i + 1]]
                     n = np.arange(len(w), dtype=U)
@@ -100,8 +109,7 @@ def sketch_texts(k: int, sketches: int, picked: int, seed: int):
                     cols[1].append(np.add.reduce(mix((w ^ MIX_1) - n * MIX_1)) if len(w) else U(0))
                     cols[2].append(len(own))
                     cols[3].append(sketch_of(own, factors, picked).view(np.int64) if len(own) else np.zeros(0, np.int64))
-                a = b
-            yield pa.record_batch([batch["doc_id"], *(pa.array(np.array(c, U).view(np.int64)) for c in cols[:2]), pa.array(cols[2], pa.int32()), pa.array(cols[3], pa.list_(pa.int64()))], ["doc_id", "h1", "h2", "n", "sketch"])
+                yield pa.record_batch([batch["doc_id"][a:b], *(pa.array(np.array(c, U).view(np.int64)) for c in cols[:2]), pa.array(cols[2], pa.int32()), pa.array(cols[3], pa.list_(pa.int64()))], ["doc_id", "h1", "h2", "n", "sketch"])
 
     return f
 
@@ -109,12 +117,10 @@ def sketch_texts(k: int, sketches: int, picked: int, seed: int):
 def items_of(k: int):
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            raw, offsets = text_buffers(batch["text"])
-            out = []
-            for i in range(len(batch)):
-                words, _, _, bounds = words_of(raw[offsets[i] : offsets[i + 1]], np.array([0, offsets[i + 1] - offsets[i]]))
-                out.append((labelled(words, bounds, k)[0] >> U(32)).astype(np.uint32).tobytes())
-            yield pa.record_batch([batch["node"], pa.array(out, pa.binary())], ["node", "items"])
+            for a, b, words, bounds in parts_of(batch):
+                items, first = labelled(words, bounds, k)
+                short = (items >> U(32)).astype(np.uint32)
+                yield pa.record_batch([batch["node"][a:b], pa.array([short[i:j].tobytes() for i, j in zip(first[:-1], first[1:])], pa.binary())], ["node", "items"])
 
     return f
 
