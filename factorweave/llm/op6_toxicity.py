@@ -20,7 +20,8 @@ from pyspark.sql import functions as F
 
 from .common import read, settle, text_buffers, words_of
 
-CHUNK = 4 << 20
+#: bytes of text hashed at a time
+CHUNK = 1 << 19
 #: ASCII letters fold to lower case; other ASCII but digits separates words; bytes of other letters stay
 FOLD = np.arange(256, dtype=np.uint8)
 FOLD[65:91] += 32
