@@ -23,7 +23,7 @@ from .common import read, settle, text_buffers, words_of
 
 BINS = "level int, grp long, done boolean, used int, sequence_id long, items array<struct<doc_id:long,piece:int,start:long,length:int,ids_crc32:long>>"
 #: bytes of text tokenised at a time
-CHUNK = 4 << 20
+CHUNK = 1 << 20
 #: words a worker remembers
 REMEMBER = 1 << 20
 
@@ -39,7 +39,7 @@ class WordIds:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[bytes, np.ndarray] = {}
+        self.known: dict[bytes, bytes] = {}  # a word -> its ids, four bytes each
 
     @classmethod
     def get(cls, path: str) -> WordIds:
@@ -64,10 +64,10 @@ class WordIds:
                 part = fresh[i : i + 20_000]
                 encode = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
                 for w, e in zip(part, encode([x.decode() for x in part], add_special_tokens=False)):
-                    self.known[w] = np.array(e.ids, np.uint32)
+                    self.known[w] = np.array(e.ids, np.uint32).tobytes()
         rows = [self.known[w] for w in words]
-        sizes = np.array([len(x) for x in rows], np.int64)
-        flat = np.concatenate(rows) if rows else np.zeros(0, np.uint32)
+        sizes = np.array([len(x) // 4 for x in rows], np.int64)
+        flat = np.frombuffer(b"".join(rows), np.uint32)
         first = np.cumsum(sizes) - sizes
         count = sizes[inverse]
         done = np.cumsum(count)
