@@ -8,11 +8,11 @@ within the band that the threshold leaves. With m items in the chain the similar
 m / (n1 + n2 - m), the Jaccard measure for texts in the same order.
 
 Equal texts are one node. In every bucket of a sketch a leader is compared with the rest, and
-verified pairs become components. In buckets that still hold several, eight leaders (all members,
-where they are no more) are compared with the members of other components. Pairs stay linear in the
-entries, no bucket's pairs are listed, and hot leaders are salted. Two texts of a class share about
-ten sketches; a class could come apart only where texts are similar
-to no leader of any bucket they share.
+verified pairs become components. In buckets that still hold several, eight leaders are compared with
+the members of other components. Buckets that hold several components even then are finished tile by
+tile: each pair of their members in different components and of like length that was not aligned yet
+is aligned. So every pair that shares a sketch is aligned or known to be of one class. Leaders' pairs
+are linear in the entries; the finish grows with the square of a bucket of unlike texts.
 """
 
 from __future__ import annotations
@@ -34,6 +34,8 @@ CHUNK = 1 << 19
 PAIRS = 500
 #: leaders of a bucket that still holds several components after the first round
 LEADERS = 8
+#: members of a bucket that meet as many others in one task of the finish
+TILE = 256
 NODES = "doc_id long, h1 long, h2 long, n int, sketch array<long>"
 
 
@@ -180,6 +182,26 @@ def leader_pairs(live: DataFrame, count: int) -> DataFrame:
     return settle(pairs.select(F.greatest("node", "l.node").alias("b"), F.least("node", "l.node").alias("a")).distinct())
 
 
+def mixed(live: DataFrame, roots: DataFrame) -> DataFrame:
+    """Entries of the buckets that hold several components by roots (node, root)."""
+    live = live.drop("root").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    several = live.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("key")
+    return settle(live.join(several, "key"))
+
+
+def rest_pairs(live: DataFrame, compared: DataFrame) -> DataFrame:
+    """Distinct pairs (a, b) of all members of a bucket with other roots and like length, without those compared.
+
+    A bucket is cut into tiles of about TILE members, and every two tiles meet under a key of their own."""
+    tiles = live.groupBy("key").count().select("key", F.ceil(F.col("count") / TILE).cast("int").alias("tiles"))
+    placed = live.join(tiles, "key").withColumn("tile", F.pmod(F.xxhash64("node"), F.col("tiles")).cast("int"))
+    dealt = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).select("key", F.least("tile", "other").alias("p"), F.greatest("tile", "other").alias("q"), "tile", "node", "n", "root")
+    left = dealt.filter("tile = p").drop("tile")
+    right = dealt.filter("tile = q").select("key", "p", "q", F.col("node").alias("m"), F.col("n").alias("k"), F.col("root").alias("s"))
+    pairs = left.join(right, ["key", "p", "q"]).filter("root <> s AND (p < q OR node < m) AND 10 * least(n, k) >= 8 * greatest(n, k) - 10")
+    return settle(pairs.select(F.greatest("node", "m").alias("b"), F.least("node", "m").alias("a")).distinct().join(compared, ["a", "b"], "left_anti"))
+
+
 def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = 5, threshold: float = 0.8, sketches: int = 32, picked: int = 5, seed: int = 3) -> DataFrame:
     """Classes of near-duplicates: doc_id, class_id (smallest doc_id of the class), kept.
 
@@ -198,17 +220,21 @@ def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k
     several = entries.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).filter("lo < hi").select("key")
     live = settle(entries.join(several, "key").withColumn("root", F.col("node")))
     items = settle(docs.join(live.select("node").distinct(), F.col("doc_id") == F.col("node")).select("node", "text").mapInArrow(items_of(k), "node long, items binary"))
-    first = settle(verified(leader_pairs(live, 1), items, threshold))
+    one = leader_pairs(live, 1)
+    first = settle(verified(one, items, threshold))
     # roots by two hops over the links found: equal roots are one component, so their pairs need no look
     hop = first.unionByName(first.select(F.col("b").alias("a"), F.col("a").alias("b"))).groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("r"))
     hop = settle(hop.select(F.col("a").alias("node"), "r"))
-    two = hop.join(hop.select(F.col("node").alias("r"), F.col("r").alias("rr")), "r", "left").select("node", F.coalesce("rr", "r").alias("r"))
-    live = live.drop("root").join(two, "node", "left").withColumn("root", F.coalesce("r", "node")).drop("r")
-    mixed = live.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("key")
-    live = settle(live.join(mixed, "key"))
-    second = verified(leader_pairs(live, LEADERS), items, threshold)
-    links = copies.unionByName(first).unionByName(second)
-    roots = components(links)
+    live = mixed(live, hop.join(hop.select(F.col("node").alias("r"), F.col("r").alias("rr")), "r", "left").select("node", F.coalesce("rr", "r").alias("root")))
+    eight = leader_pairs(live, LEADERS)
+    roots = settle(components(copies.unionByName(first).unionByName(verified(eight, items, threshold))))
+    rest = rest_pairs(mixed(live, roots), one.unionByName(eight))
+    if not rest.isEmpty():
+        of = lambda name: roots.select(F.col("node").alias(name), F.col("root").alias(f"r{name}"))
+        links = verified(rest, items, threshold).join(of("a"), "a", "left").join(of("b"), "b", "left")
+        over = components(links.select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b"))).select("node", F.col("root").alias("top"))
+        alone = over.join(roots, "node", "left_anti").select("node", F.col("top").alias("root"))
+        roots = roots.join(over.withColumnRenamed("node", "root"), "root", "left").select("node", F.coalesce("top", "root").alias("root")).unionByName(alone)
     return rows.select("doc_id").join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("class_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)))
 
 

@@ -88,3 +88,16 @@ def test_many_copies_and_near_copies(spark):
     df = spark.range(400).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 3 == 0, F.concat(F.lit(base + " end"), F.col("id").cast("string"))).otherwise(F.lit(base)).alias("text"))
     assert near_duplicates(df).select("class_id").distinct().count() == 1
     assert substring_dedup(df).filter("doc_id > 0 AND n_removed < 118").count() == 0
+
+
+def test_unlike_members_of_one_bucket(spark):
+    """Texts on one template: far from the leaders, near each other in pairs."""
+    import numpy as np
+
+    rng = np.random.default_rng(8)
+    template = [f"t{i}" for i in range(178)]
+    rows = []
+    for i in range(120):  # 0.798 to other families, 0.815 to the own one
+        rows += [(2 * i + j, " ".join(template + [f"x{i}", f"y{i}"] + [f"z{i}_{j}_{n}" for n in range(20)])) for j in range(2)]
+    got = {r.doc_id: r.class_id for r in near_duplicates(frame(spark, [rows[i] for i in rng.permutation(len(rows))])).collect()}
+    assert got == {i: i // 2 * 2 for i in range(240)}
