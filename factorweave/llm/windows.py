@@ -34,7 +34,6 @@ from .common import BYTE_CODES, MIX_1, STEP, U, mix, shuffle_width, text_buffers
 CHUNK = 1 << 19
 BLOB = "bucket int, block int, blob binary"
 REPLY = "block int, kind int, keys binary, sources binary, marks binary"
-LOW = U(0xFFFFFFFF)
 NO_DOC = np.iinfo(np.int64).max
 
 
@@ -82,7 +81,7 @@ def sliding_least(x: np.ndarray, n: int) -> np.ndarray:
 
 @dataclass
 class Runs:
-    """Runs of one chunk. row: text of the block; first: window in the text; count: windows; keys: run identifiers; buckets' hash; windows: identifiers of all windows; at: index of each run's first window in them."""
+    """Runs of one chunk. row: text of the block; first: window in the text; count: windows; keys: run identifiers; anchor: identifiers of their anchors; windows: identifiers of all windows; at: index of each run's first window in them."""
 
     row: np.ndarray
     first: np.ndarray
@@ -116,9 +115,9 @@ def runs_of(symbols: np.ndarray, bounds: np.ndarray, shape: Shape) -> Runs | Non
     o = np.flatnonzero(opens)
     first, count = index[o], np.diff(np.append(o, len(index)))
     anchor = grams[p[o]]
-    run = mix(windows[first] * STEP + windows[first + count - 1] * MIX_1 + count.astype(U))
+    run = mix(mix(windows[first] * STEP + count.astype(U)) + windows[first + count - 1] * MIX_1)
     row = np.searchsorted(bounds, first, "right") - 1
-    return Runs(row, first - bounds[row], count, ((anchor >> U(32)) << U(32)) | (run & LOW), anchor & LOW, windows, first)
+    return Runs(row, first - bounds[row], count, run, anchor, windows, first)
 
 
 @dataclass
@@ -168,14 +167,21 @@ def unplanes(b: bytes | memoryview, dtype) -> np.ndarray:
     return np.ascontiguousarray(np.frombuffer(b, np.uint8).reshape(size, -1).T).view(dtype).ravel()
 
 
-def packed(keys: np.ndarray, docs: np.ndarray, many: np.ndarray) -> bytes:
-    return planes(keys) + planes(docs) + many.astype(np.uint8).tobytes()
+def packed(*columns: np.ndarray) -> bytes:
+    return b"".join(planes(x) for x in columns)
 
 
-def unpacked(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    n = len(blob) // 17
-    view = memoryview(blob)
-    return unplanes(view[: 8 * n], U), unplanes(view[8 * n : 16 * n], np.int64), np.frombuffer(view[16 * n :], np.uint8)
+def unpacked(blob: bytes, kinds: tuple) -> list[np.ndarray]:
+    sizes = [np.dtype(t).itemsize for t in kinds]
+    n, view, out = len(blob) // sum(sizes), memoryview(blob), []
+    for t, size in zip(kinds, sizes):
+        out.append(unplanes(view[: n * size], t))
+        view = view[n * size :]
+    return out
+
+
+#: columns of a bucket's blobs by kind: identifier, smallest document, whether a larger one has it; a run's anchor, upper half
+BLOBS = {0: (U, np.int64, np.uint8, np.uint32), 1: (U, np.int64, np.uint8)}
 
 
 def distinct(keys: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -191,12 +197,12 @@ def distinct(keys: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return k[at], d[at], d[tails] != d[at], order[at]
 
 
-def dealt(keys: np.ndarray, docs: np.ndarray, many: np.ndarray, bucket: np.ndarray, block: int) -> pa.RecordBatch:
-    order = np.argsort(bucket, kind="stable")
-    keys, docs, many, bucket = keys[order], docs[order], many[order], bucket[order]
+def dealt(columns: tuple, order: np.ndarray, bucket: np.ndarray, block: int) -> pa.RecordBatch:
+    """One blob a bucket; order: rows by bucket."""
+    columns, bucket = [x[order] for x in columns], bucket[order]
     at = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])) if len(bucket) else np.zeros(0, np.int64)
     ends = np.append(at[1:], len(bucket))
-    return pa.record_batch([pa.array(bucket[at].astype(np.int32)), pa.array(np.full(len(at), block, np.int32)), pa.array([packed(keys[i:j], docs[i:j], many[i:j]) for i, j in zip(at, ends)], pa.binary())], ["bucket", "block", "blob"])
+    return pa.record_batch([pa.array(bucket[at].astype(np.int32)), pa.array(np.full(len(at), block, np.int32)), pa.array([packed(*(x[i:j] for x in columns)) for i, j in zip(at, ends)], pa.binary())], ["bucket", "block", "blob"])
 
 
 def deal_blocks(df: DataFrame, doc_id: str, text: str) -> DataFrame:
@@ -215,7 +221,8 @@ def send_runs(shape: Shape, buckets: int) -> Callable:
                     x.append(y)
         k, d, anchors = (np.concatenate(x) if x else np.zeros(0, t) for x, t in zip(got, (U, np.int64, U)))
         k, d, many, at = distinct(k, d)
-        return pa.Table.from_batches([dealt(k, d, many, (anchors[at] % U(buckets)).astype(np.int64), key[0].as_py())])
+        top, bucket = (anchors[at] >> U(32)).astype(np.uint32), ((anchors[at] & U(0xFFFFFFFF)) % U(buckets)).astype(np.int64)
+        return pa.Table.from_batches([dealt((k, d, many.astype(np.uint8), top), np.lexsort((top, bucket)), bucket, key[0].as_py())])
 
     return f
 
@@ -225,20 +232,22 @@ def answer(kind: int) -> Callable:
 
     def f(table):
         blocks = table["block"].to_numpy()
-        blobs = [unpacked(x.as_py()) for x in table["blob"]]
+        blobs = [unpacked(x.as_py(), BLOBS[kind]) for x in table["blob"]]
         sizes = np.array([len(x[0]) for x in blobs])
-        k, d, many = (np.concatenate(x) for x in zip(*blobs))
+        k, d, many, *top = (np.concatenate(x) for x in zip(*blobs))
         origin = np.repeat(np.arange(len(blobs)), sizes)
-        order = np.lexsort((d, k))
+        order = np.lexsort((d, k, *top))
         k, d, many, origin = k[order], d[order], many[order].astype(bool), origin[order]
         heads = np.ones(len(k), bool)
         heads[1:] = k[1:] != k[:-1]
+        if kind == 0:
+            a = top[0][order]
+            heads[1:] |= a[1:] != a[:-1]
         at = np.flatnonzero(heads)
         group = np.cumsum(heads) - 1
         source = d[at][group]
         mark = np.zeros(len(k), np.uint8)
         if kind == 0:  # the initial bucket of a run is its anchor's upper half
-            a = k >> U(32)
             tops = np.ones(len(a), bool)
             tops[1:] = a[1:] != a[:-1]
             cut = np.flatnonzero(tops)
@@ -295,7 +304,8 @@ def send_windows(shape: Shape, buckets: int) -> Callable:
                     got[1].append(np.repeat(b.ids[a + runs.row[hit]], runs.count[hit]))
         w, d = (np.concatenate(x) if x else np.zeros(0, t) for x, t in zip(got, (U, np.int64)))
         w, d, many, _ = distinct(w, d)
-        return pa.Table.from_batches([dealt(w, d, many, (w % U(buckets)).astype(np.int64), key[0].as_py())])
+        bucket = (w % U(buckets)).astype(np.int64)
+        return pa.Table.from_batches([dealt((w, d, many.astype(np.uint8)), np.argsort(bucket, kind="stable"), bucket, key[0].as_py())])
 
     return f
 

@@ -101,3 +101,28 @@ def test_unlike_members_of_one_bucket(spark):
         rows += [(2 * i + j, " ".join(template + [f"x{i}", f"y{i}"] + [f"z{i}_{j}_{n}" for n in range(20)])) for j in range(2)]
     got = {r.doc_id: r.class_id for r in near_duplicates(frame(spark, [rows[i] for i in rng.permutation(len(rows))])).collect()}
     assert got == {i: i // 2 * 2 for i in range(240)}
+
+
+def test_runs_of_one_anchor_with_equal_half_hashes(spark):
+    """Two texts around one passage whose runs agree in 32 bits of their identifiers share no window."""
+    import numpy as np
+
+    from factorweave.llm.common import words_of
+    from factorweave.llm.windows import Shape, runs_of
+
+    def hashed(texts):
+        offsets = np.cumsum([0, *map(len, texts)])
+        words, _, _, bounds = words_of(np.frombuffer("".join(texts).encode(), np.uint8), offsets)
+        return runs_of(words, bounds, Shape(13, 7, "word"))
+
+    rng = np.random.default_rng(12)
+    passages = [" ".join(f"p{i}_{j}" for j in range(7)) for i in range(20_000)]
+    lone = hashed([f"a b c {p} d e f" for p in passages])
+    passage = passages[int(lone.anchor.argmin())]
+    texts = ["{} {} {} {} {} {} {}".format(*x[:3], passage, *x[3:]) for x in rng.integers(10**6, 10**9, (300_000, 6)).tolist()]
+    half = hashed(texts).keys & np.uint64(0xFFFFFFFF)
+    order = np.argsort(half, kind="stable")
+    pairs = np.flatnonzero(half[order][1:] == half[order][:-1])
+    assert len(pairs)
+    rows = [(2 * n + j, texts[order[i + j]]) for n, i in enumerate(pairs) for j in range(2)]
+    assert substring_dedup(frame(spark, rows)).filter("n_removed > 0").count() == 0
