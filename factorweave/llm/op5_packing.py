@@ -4,7 +4,10 @@ Every input partition tokenises its documents and packs the pieces best-fit (lon
 into the fullest sequence that still holds it). Nearly full sequences are final where they stand.
 The underfull ones climb a tree: `fan_in` neighbouring groups meet in a task, their underfull
 sequences are items for another best-fit round, until one group is left. A group passes at most
-`carry` sequences on, its emptiest; the rest are final, so no task's input grows with the data.
+`carry` sequences on, its emptiest, so no task's input grows with the data; the rest wait. After the
+last round those that wait are packed best-fit over all groups at once: the driver packs the counts
+of their sizes (at most `capacity` of them), and a unit finds its sequence by its rank in its size. Units
+are whole sequences or their pieces, whichever come out in fewer sequences.
 """
 
 from __future__ import annotations
@@ -16,12 +19,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import read, settle, text_buffers, words_of
+from .common import read, settle, shuffle_width, text_buffers, words_of
 
-BINS = "level int, grp long, done boolean, used int, sequence_id long, items array<struct<doc_id:long,piece:int,start:long,length:int,ids_crc32:long>>"
+BINS = "level int, grp long, done boolean, waiting boolean, used int, sequence_id long, items array<struct<doc_id:long,piece:int,start:long,length:int,ids_crc32:long>>"
 #: bytes of text tokenised at a time
 CHUNK = 1 << 20
 #: words a worker remembers
@@ -100,10 +103,13 @@ def best_fit(sizes: list[int], capacity: int) -> list[list[int]]:
 def packed(items: list[list[tuple]], used: list[int], level: int, group: int, capacity: int, slack: int, carry: int, last: bool) -> pa.RecordBatch:
     bins = best_fit(used, capacity)
     total = [sum(used[i] for i in b) for b in bins]
-    passed = set() if last else set(sorted((i for i in range(len(bins)) if total[i] < capacity - slack), key=lambda i: total[i])[:carry])
-    cols = ([level] * len(bins), [group] * len(bins), [i not in passed for i in range(len(bins))], total, [level << 56 | group << 28 | i for i in range(len(bins))], [[dict(zip(("doc_id", "piece", "start", "length", "ids_crc32"), x)) for i in b for x in items[i]] for b in bins])
+    open_ = sorted((i for i in range(len(bins)) if total[i] < capacity - slack), key=lambda i: total[i])
+    waiting = set(open_ if last else open_[carry:])
+    cols = ([level] * len(bins), [group] * len(bins), [True] * len(bins), [i in waiting for i in range(len(bins))], total, [level << 56 | group << 28 | i for i in range(len(bins))], [[dict(zip(("doc_id", "piece", "start", "length", "ids_crc32"), x)) for i in b for x in items[i]] for b in bins])
+    for i in open_:
+        cols[2][i] = False
     piece = pa.struct([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int32()), ("ids_crc32", pa.int64())])
-    return pa.record_batch([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int64(), pa.bool_(), pa.int32(), pa.int64(), pa.list_(piece)))], ["level", "grp", "done", "used", "sequence_id", "items"])
+    return pa.record_batch([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int64(), pa.bool_(), pa.bool_(), pa.int32(), pa.int64(), pa.list_(piece)))], ["level", "grp", "done", "waiting", "used", "sequence_id", "items"])
 
 
 def tokenise_and_pack(path: str, end_id: int, capacity: int, slack: int, carry: int):
@@ -141,6 +147,65 @@ def merge(height: int, capacity: int, slack: int, carry: int, last: bool):
     return f
 
 
+def best_fit_counts(counts: dict[int, int], capacity: int) -> tuple[list[tuple[int, int, int, int]], int]:
+    """`best_fit` on counts by size: stretches (size, first rank, ranks, first sequence), and the number of sequences.
+
+    Ranks of a stretch go to sequences that follow each other, one each."""
+    room: list[list[tuple[int, int]]] = [[] for _ in range(capacity + 1)]
+    mask, out, total = 0, [], 0
+    for s in sorted(counts, reverse=True):
+        rank, left = 0, counts[s]
+        while left:
+            fits = mask >> s
+            if fits:
+                r = s + (fits & -fits).bit_length() - 1
+                q, n = room[r].pop()
+                if not room[r]:
+                    mask &= ~(1 << r)
+            else:
+                r, q, n = capacity, total, -(-left // (capacity // s))
+                total += n
+            each = r // s
+            full = min(n, left // each)
+            some = left - full * each if full < n else 0  # units of one more sequence
+            for first, width, units in ((q, full, each), (q + full, 1, some)):
+                for _ in range(units if width else 0):
+                    out.append((s, rank, width, first))
+                    rank += width
+            left -= full * each + some
+            one = int(some > 0)
+            for rest, first, width in ((r - each * s, q, full), (r - some * s, q + full, one), (r, q + full + one, n - full - one)):
+                if rest and width:
+                    room[rest].append((first, width))
+                    mask |= 1 << rest
+    return out, total
+
+
+def pack_waiting(bins: DataFrame, capacity: int, level: int) -> DataFrame:
+    """Rows (sequence_id, items) of all bins packed at once."""
+    whole = bins.select(F.col("used").alias("size"), F.col("sequence_id").alias("id"), F.lit(0).alias("at"), "items")
+    single = bins.select(F.col("sequence_id").alias("id"), F.posexplode("items").alias("at", "x")).select(F.col("x.length").alias("size"), "id", "at", F.array("x").alias("items"))
+    plans = [(*best_fit_counts({x["size"]: x["count"] for x in u.groupBy("size").count().collect()}, capacity), u) for u in (whole, single)]  # at most `capacity` rows
+    stretches, _, units = min(plans, key=lambda x: x[1])
+    table = np.array(sorted(stretches), np.int64).reshape(-1, 4)
+    starts, shift = table[:, 0] << 40 | table[:, 1], table[:, 3] - table[:, 1]
+
+    def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            size, rank = batch["size"].to_numpy().astype(np.int64), batch["rank"].to_numpy()
+            sequence = rank + shift[np.searchsorted(starts, size << 40 | rank, "right") - 1]
+            yield pa.record_batch([pa.array(sequence), batch["size"], batch["id"], batch["at"], batch["items"]], ["sequence", "size", "id", "at", "items"])
+
+    units = units.withColumn("salt", F.pmod(F.xxhash64("id", "at"), F.lit(shuffle_width(bins.sparkSession))))
+    before = Window.partitionBy("size").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
+    base = units.groupBy("size", "salt").count().select("size", "salt", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("base"))
+    ranked = units.withColumn("own", F.row_number().over(Window.partitionBy("size", "salt").orderBy("id", "at")) - 1).join(base, ["size", "salt"])
+    kind = units.schema["items"].dataType.simpleString()
+    dealt = ranked.select("size", (F.col("own") + F.col("base")).cast("long").alias("rank"), "id", "at", "items").mapInArrow(placed, f"sequence long, size int, id long, at int, items {kind}")
+    rows = F.sort_array(F.collect_list(F.struct("size", "id", "at", "items")), asc=False)
+    return dealt.groupBy("sequence").agg(F.flatten(F.transform(rows, lambda x: x["items"])).alias("items")).select((F.lit(level << 56) + F.col("sequence")).alias("sequence_id"), "items")
+
+
 def pack_documents(df: DataFrame, tokenizer_path: str | None = None, capacity: int = 4096, end_id: int = 1, doc_id: str = "doc_id", text: str = "text", slack: int = 2, fan_in: int = 8, carry: int = 2000) -> DataFrame:
     """Pack all texts into sequences of at most `capacity` tokens.
 
@@ -149,7 +214,7 @@ def pack_documents(df: DataFrame, tokenizer_path: str | None = None, capacity: i
     empty texts are the one token `end_id`. Rows that repeat a doc_id are packed each; null doc_ids
     stay null. Ties in length go by doc_id. Other columns are left behind. Empty table: no rows.
 
-    slack: tokens a sequence may lack and still be final; carry: underfull sequences a group passes on.
+    slack: tokens a sequence may lack and still be final; carry: underfull sequences a group passes on; the others wait for the end.
     """
     if tokenizer_path is None:
         from factorweave import _tokenizer_assets
@@ -157,17 +222,20 @@ def pack_documents(df: DataFrame, tokenizer_path: str | None = None, capacity: i
         tokenizer_path = _tokenizer_assets.path("word_bpe_49k.json")
     docs = df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     level = settle(docs.mapInArrow(tokenise_and_pack(tokenizer_path, end_id, capacity, slack, carry), BINS))
-    final = level.filter("done")
+    final, waiting = level.filter("done"), level.filter("waiting")
     groups = (level.agg(F.max("grp")).first()[0] or 0) + 1
     n, height = groups, 0
     while n >= 1:
         n, height = -(-n // fan_in), height + 1
         last = n == 1
 
-        level = settle(level.filter(~F.col("done")).withColumn("grp", F.floor(F.col("grp") / fan_in)).groupBy("grp").applyInArrow(merge(height, capacity, slack, carry, last), BINS))
+        level = settle(level.filter("NOT done AND NOT waiting").withColumn("grp", F.floor(F.col("grp") / fan_in)).groupBy("grp").applyInArrow(merge(height, capacity, slack, carry, last), BINS))
         final = final.unionByName(level.filter("done"))
         if last:
             break
+        waiting = waiting.unionByName(level.filter("waiting"))
+    final, open_ = final.select("sequence_id", "items"), level.filter("waiting")
+    final = final.unionByName(open_.select("sequence_id", "items") if waiting.isEmpty() else pack_waiting(waiting.unionByName(open_), capacity, height + 1))
     placed = F.expr("transform(items, (x, i) -> struct(x, aggregate(slice(items, 1, i), 0L, (a, y) -> a + y.length) AS offset))")
     return final.select("sequence_id", F.explode(placed).alias("p")).select("p.x.doc_id", "p.x.piece", "p.x.start", F.col("p.x.length").cast("long").alias("length"), "p.x.ids_crc32", "sequence_id", F.col("p.offset").alias("offset"))
 

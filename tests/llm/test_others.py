@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from factorweave.llm import op7_lattice
 from factorweave.llm.op2_mixing import capped_quotas, cycle, mix_sources, route
-from factorweave.llm.op5_packing import best_fit, pack_documents
+from factorweave.llm.op5_packing import best_fit, best_fit_counts, pack_documents
 from factorweave.llm.op6_toxicity import score_documents, train_chain
 from factorweave.llm.op7_lattice import e8, near_vectors, roots
 from factorweave.llm.op8_search import finite_vectors, top_k
@@ -68,6 +68,29 @@ def test_packing_round_trip(spark):
     assert pack_documents(spark.createDataFrame([], "doc_id long, text string")).count() == 0
 
 
+def test_packing_beyond_the_carry(spark):
+    """Sequences that a group can't pass on still meet the short documents of other partitions."""
+    rows = [(i, "a " * (2500 if i < 30 else 1500)) for i in range(60)]
+    parts = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1).repartitionByRange(4, "doc_id")
+    got = pack_documents(parts, carry=1).collect()
+    assert sorted(r.doc_id for r in got) == list(range(60)) and len({r.sequence_id for r in got}) == 30
+    for s in {r.sequence_id for r in got}:
+        own = sorted((r for r in got if r.sequence_id == s), key=lambda r: r.offset)
+        assert [r.offset for r in own] == [sum(x.length for x in own[:i]) for i in range(len(own))] and own[-1].offset + own[-1].length <= 4096
+
+
+def test_best_fit_on_counts():
+    rng = np.random.default_rng(2)
+    for capacity in (10, 64, 500):
+        sizes = rng.integers(1, capacity + 1, 400).tolist()
+        stretches, total = best_fit_counts({s: sizes.count(s) for s in set(sizes)}, capacity)
+        used = np.zeros(total, int)
+        for s, _, n, q in stretches:
+            used[q : q + n] += s
+        assert used.sum() == sum(sizes) and 0 < used.min() and used.max() <= capacity and total == len(best_fit(sizes, capacity))
+        assert all(sorted(x for f, r, n, _ in stretches if f == s for x in range(r, r + n)) == list(range(sizes.count(s))) for s in set(sizes))
+
+
 def test_toxicity_held_out(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     train = F.pmod(F.xxhash64("doc_id"), F.lit(3)) > 0
