@@ -1,13 +1,13 @@
-"""Substring dedup: a de Bruijn graph of word k-mers, compacted to paths before anything moves.
+"""Substring dedup over words: fingerprints of minimiser runs, joined by minimiser.
 
-Edges are windows of 13 consecutive words. Windows that follow each other and share one
-minimiser (the anchor) are a nonbranching stretch of the graph: it is compacted where the text
-is read and travels as one key. Joins by minimiser find stretches that occur in an earlier
-document; where stretches with one minimiser differ (a branch), their single edges are compared
-in a second join. Each document then glues its repeated stretches at their coordinates into
-maximal spans, and a span stands only for edges whose source starts in a smaller document.
+Windows are 13 consecutive words. Windows that follow each other and share one minimiser (the
+anchor) form a run, which is made where the text is read and travels as one key. Joins by
+minimiser find runs that occur in an earlier document; where runs with one minimiser differ, their
+single windows are compared in a second join. Each document then glues its repeated runs at their
+coordinates into maximal spans, and a span stands only for windows whose source starts in a smaller
+document. No k-mer graph is built: it would move a row for every position.
 
-Edges and stretches are compared by 64 hash bits next to the bucket's own bits.
+Runs are compared by 64 hash bits next to their anchor's, single windows by 64.
 """
 
 from __future__ import annotations
