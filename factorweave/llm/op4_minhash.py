@@ -8,11 +8,12 @@ within the band that the threshold leaves. With m items in the chain the similar
 m / (n1 + n2 - m), the Jaccard measure for texts in the same order.
 
 Equal texts are one node. In every bucket of a sketch a leader is compared with the rest, and
-verified pairs become components. In buckets that still hold several, eight leaders are compared with
-the members of other components. Buckets that hold several components even then are finished tile by
-tile: each pair of their members in different components and of like length that was not aligned yet
-is aligned. So every pair that shares a sketch is aligned or known to be of one class. Leaders' pairs
-are linear in the entries; the finish grows with the square of a bucket of unlike texts.
+verified pairs become components. Buckets that still hold several components are finished whole:
+the members of the largest component and the others are cut into tiles, and every tile of others
+meets every tile of the bucket in a task of its own. The task counts the items that all its pairs
+have in common by matrix products, aligns the pairs that have enough of them and are not connected
+yet, and returns links that join components. So every pair that shares a sketch is compared or known
+to be of one class, and no pair is ever a row.
 """
 
 from __future__ import annotations
@@ -32,10 +33,12 @@ from .windows import chained
 CHUNK = 1 << 19
 #: pairs of one leader that meet in a task
 PAIRS = 500
-#: leaders of a bucket that still holds several components after the first round
-LEADERS = 8
 #: members of a bucket that meet as many others in one task of the finish
-TILE = 256
+TILE = 512
+#: columns of a tile's matrix of items at a time
+COLUMNS = 1 << 14
+#: members up to which a tile's pairs are aligned without counting common items first
+FEW = 6
 NODES = "doc_id long, h1 long, h2 long, n int, sketch array<long>"
 
 
@@ -172,34 +175,116 @@ def verified(pairs: DataFrame, items: DataFrame, threshold: float) -> DataFrame:
     return both.select("a", "b", "x", "y").mapInArrow(aligned(threshold), "a long, b long")
 
 
-def leader_pairs(live: DataFrame, count: int) -> DataFrame:
-    """Distinct pairs (a, b) of a bucket's leaders with its members of other roots and like length: at most `count` for each entry.
+def leader_pairs(live: DataFrame, threshold: float) -> DataFrame:
+    """Distinct pairs (a, b) of a bucket's leader with its members of like length: at most one for each entry.
 
     A leader has the smallest hash of its node, whatever the bucket, so the buckets of one family tend to share it."""
-    part = F.pmod(F.xxhash64("node", "key"), F.lit(count))
-    leaders = live.groupBy("key", part.alias("part")).agg(F.min(F.struct(F.xxhash64("node", F.lit(count)).alias("o"), "node", "n", "root")).alias("l"))
-    pairs = live.join(leaders, "key").filter("root <> l.root AND 10 * least(n, l.n) >= 8 * greatest(n, l.n) - 10")
+    leaders = live.groupBy("key").agg(F.min(F.struct(F.xxhash64("node", F.lit(1)).alias("o"), "node", "n")).alias("l"))
+    pairs = live.join(leaders, "key").filter(F.col("node") != F.col("l.node")).filter(F.least("n", "l.n") >= threshold * F.greatest("n", "l.n") - 1e-6)
     return settle(pairs.select(F.greatest("node", "l.node").alias("b"), F.least("node", "l.node").alias("a")).distinct())
 
 
 def mixed(live: DataFrame, roots: DataFrame) -> DataFrame:
-    """Entries of the buckets that hold several components by roots (node, root)."""
-    live = live.drop("root").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    several = live.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("key")
-    return settle(live.join(several, "key"))
+    """Entries (key, node, n, root, main) of the buckets that hold several components by roots (node, root); main: in the bucket's largest component."""
+    live = live.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    parts = live.groupBy("key", "root").count()
+    several = parts.groupBy("key").agg(F.count("*").alias("parts"), F.max(F.struct("count", "root")).alias("top")).filter("parts > 1").select("key", F.col("top.root").alias("top"))
+    return settle(live.join(several, "key").withColumn("main", F.col("root") == F.col("top")).drop("top"))
+
+
+def tiled(entries: DataFrame) -> DataFrame:
+    """(key, p, q, tile, node, root): entries by pairs of tiles. Tiles of a bucket's main component have numbers below 0 and don't meet each other."""
+    size = entries.groupBy("key").agg(*(F.greatest(F.lit(1), F.ceil(F.count_if(c) / TILE)).cast("int").alias(name) for c, name in ((F.col("main"), "mains"), (~F.col("main"), "others"))))
+    placed = entries.join(size, "key").withColumn("h", F.xxhash64("node"))
+    own = F.when(F.col("main"), -1 - F.pmod("h", F.col("mains"))).otherwise(F.pmod("h", F.col("others"))).cast("int")
+    other = F.explode(F.when(F.col("main"), F.sequence(F.lit(0), F.col("others") - 1)).otherwise(F.sequence(-F.col("mains"), F.col("others") - 1)))
+    return placed.withColumn("tile", own).withColumn("other", other).select("key", F.least("tile", "other").alias("p"), F.greatest("tile", "other").alias("q"), "tile", "node", "root")
+
+
+def common_counts(rows: list[np.ndarray], left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """Items that each of the rows `left` has in common with each of the rows `right`."""
+    flat = np.concatenate(rows)
+    row = np.repeat(np.arange(len(rows)), [len(x) for x in rows])
+    order = np.argsort(flat, kind="stable")
+    flat, row = flat[order], row[order]
+    heads = np.append(True, flat[1:] != flat[:-1])
+    column = np.cumsum(heads) - 1
+    shared = np.bincount(column)[column] > 1
+    row, column = row[shared], column[shared]
+    column = np.cumsum(np.append(True, column[1:] != column[:-1])) - 1 if len(column) else column
+    out = np.zeros((len(left), len(right)), np.float32)
+    for c in range(0, int(column[-1]) + 1 if len(column) else 0, COLUMNS):
+        a, b = np.searchsorted(column, (c, c + COLUMNS))
+        m = np.zeros((len(rows), min(COLUMNS, int(column[b - 1]) + 1 - c)), np.float32)
+        m[row[a:b], column[a:b] - c] = 1
+        out += m[left] @ m[right].T
+    return out
+
+
+def tile_links(nodes: list[int], roots: list[int], tiles: list[int], blobs: list[bytes], p: int, q: int, threshold: float) -> list[tuple[int, int]]:
+    """Links between components of a pair of tiles; a pair whose components are joined already is not aligned."""
+    rows = [np.frombuffer(x, np.uint32) for x in blobs]
+    n = np.array([len(x) for x in rows])
+    tile = np.array(tiles)
+    left, right = np.flatnonzero(tile == p), np.flatnonzero(tile == q)
+    if not len(left) or not len(right):
+        return []
+    _, own = np.unique(np.array(roots, np.int64), return_inverse=True)
+    total = n[left][:, None] + n[right][None, :]
+    near = (own[left][:, None] != own[right][None, :]) & (np.minimum(n[left][:, None], n[right][None, :]) >= threshold / (1 + threshold) * total - 1e-9)
+    if p == q:
+        near &= left[:, None] < right[None, :]
+    if not near.any():
+        return []
+    if len(rows) > FEW:
+        near &= common_counts(rows, left, right) >= threshold / (1 + threshold) * total - 1e-9
+    over = list(range(int(own.max()) + 1))
+
+    def top(i: int) -> int:
+        while over[i] != i:
+            over[i] = i = over[over[i]]
+        return i
+
+    out = []
+    for i, j in zip(*np.nonzero(near)):
+        x, y = left[i], right[j]
+        a, b = top(own[x]), top(own[y])
+        if a != b and similar(rows[x], rows[y], threshold):
+            over[a] = b
+            out.append((nodes[x], nodes[y]))
+    return out
+
+
+def tile_tasks(threshold: float):
+    """Rows come by (key, p, q); only those of one pair of tiles are held."""
 
+    def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held = None, []
+
+        def told() -> list[tuple[int, int]]:
+            return tile_links(*(list(x) for x in zip(*held)), now[1], now[2], threshold) if len(held) > 1 else []
+
+        def batch_of(links: list[tuple[int, int]]) -> pa.RecordBatch:
+            return pa.record_batch([pa.array(c, pa.int64()) for c in (zip(*links) if links else ([], []))], ["a", "b"])
+
+        for batch in batches:
+            links = []
+            columns = [batch[c].to_pylist() for c in ("key", "p", "q", "node", "root", "tile", "items")]
+            for key, p, q, *row in zip(*columns):
+                if (key, p, q) != now:
+                    links += told()
+                    now, held = (key, p, q), []
+                held.append(row)
+            yield batch_of(links)
+        yield batch_of(told())
+
+    return f
 
-def rest_pairs(live: DataFrame, compared: DataFrame) -> DataFrame:
-    """Distinct pairs (a, b) of all members of a bucket with other roots and like length, without those compared.
 
-    A bucket is cut into tiles of about TILE members, and every two tiles meet under a key of their own."""
-    tiles = live.groupBy("key").count().select("key", F.ceil(F.col("count") / TILE).cast("int").alias("tiles"))
-    placed = live.join(tiles, "key").withColumn("tile", F.pmod(F.xxhash64("node"), F.col("tiles")).cast("int"))
-    dealt = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).select("key", F.least("tile", "other").alias("p"), F.greatest("tile", "other").alias("q"), "tile", "node", "n", "root")
-    left = dealt.filter("tile = p").drop("tile")
-    right = dealt.filter("tile = q").select("key", "p", "q", F.col("node").alias("m"), F.col("n").alias("k"), F.col("root").alias("s"))
-    pairs = left.join(right, ["key", "p", "q"]).filter("root <> s AND (p < q OR node < m) AND 10 * least(n, k) >= 8 * greatest(n, k) - 10")
-    return settle(pairs.select(F.greatest("node", "m").alias("b"), F.least("node", "m").alias("a")).distinct().join(compared, ["a", "b"], "left_anti"))
+def finished(entries: DataFrame, items: DataFrame, threshold: float) -> DataFrame:
+    """Links (a, b) between the components of mixed buckets."""
+    dealt = tiled(entries).join(items, "node").repartition("key", "p", "q").sortWithinPartitions("key", "p", "q")
+    return dealt.select("key", "p", "q", "node", "root", "tile", "items").mapInArrow(tile_tasks(threshold), "a long, b long")
 
 
 def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k: int = 5, threshold: float = 0.8, sketches: int = 32, picked: int = 5, seed: int = 3) -> DataFrame:
@@ -208,7 +293,7 @@ def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k
     One row for each input row. Rows that repeat a doc_id are one document. Null and wordless texts
     link with nothing, texts of under k words only with equal ones; a null doc_id has class null and
     is kept. Other columns are left behind. An empty table gives no rows. At similarity 0.8 a pair
-    shares no sketch with a probability of about 3 in a million.
+    shares no sketch with a probability of about 3 in a million; lower thresholds want more sketches.
     """
     docs = df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     rows = settle(docs.mapInArrow(sketch_texts(k, sketches, picked, seed), NODES))
@@ -218,21 +303,15 @@ def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k
     heads = known.join(equal, (known.h1 == equal.h1) & (known.h2 == equal.h2) & (known.doc_id == equal.node)).select("node", "n", "sketch")
     entries = heads.select("node", "n", F.explode("sketch").alias("key")).distinct()
     several = entries.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).filter("lo < hi").select("key")
-    live = settle(entries.join(several, "key").withColumn("root", F.col("node")))
+    live = settle(entries.join(several, "key"))
     items = settle(docs.join(live.select("node").distinct(), F.col("doc_id") == F.col("node")).select("node", "text").mapInArrow(items_of(k), "node long, items binary"))
-    one = leader_pairs(live, 1)
-    first = settle(verified(one, items, threshold))
-    # roots by two hops over the links found: equal roots are one component, so their pairs need no look
-    hop = first.unionByName(first.select(F.col("b").alias("a"), F.col("a").alias("b"))).groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("r"))
-    hop = settle(hop.select(F.col("a").alias("node"), "r"))
-    live = mixed(live, hop.join(hop.select(F.col("node").alias("r"), F.col("r").alias("rr")), "r", "left").select("node", F.coalesce("rr", "r").alias("root")))
-    eight = leader_pairs(live, LEADERS)
-    roots = settle(components(copies.unionByName(first).unionByName(verified(eight, items, threshold))))
-    rest = rest_pairs(mixed(live, roots), one.unionByName(eight))
-    if not rest.isEmpty():
+    first = verified(leader_pairs(live, threshold), items, threshold)
+    roots = settle(components(copies.unionByName(first)))
+    links = settle(finished(mixed(live, roots), items, threshold))
+    if not links.isEmpty():
         of = lambda name: roots.select(F.col("node").alias(name), F.col("root").alias(f"r{name}"))
-        links = verified(rest, items, threshold).join(of("a"), "a", "left").join(of("b"), "b", "left")
-        over = components(links.select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b"))).select("node", F.col("root").alias("top"))
+        between = links.join(of("a"), "a", "left").join(of("b"), "b", "left")
+        over = components(between.select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b"))).select("node", F.col("root").alias("top"))
         alone = over.join(roots, "node", "left_anti").select("node", F.col("top").alias("root"))
         roots = roots.join(over.withColumnRenamed("node", "root"), "root", "left").select("node", F.coalesce("top", "root").alias("root")).unionByName(alone)
     return rows.select("doc_id").join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("class_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)))
