@@ -1,39 +1,45 @@
-"""Repeated windows over sequences, found through anchors; shared by the two span deduplicators.
-
-A *window* is `width` consecutive symbols (words or bytes) of one text. Its *anchor* is the
-gram of `gram` symbols in it with the smallest hash, leftmost on ties: a choice that depends on
-the window's content alone, so equal windows have equal anchors at equal places. Consecutive
-windows that share one anchor form a *run*; runs are what moves between executors, one entry
-for every distinct run of a block of texts instead of a row for every position.
-
-Block -> bucket -> reply:
-
-* texts are dealt to blocks by a hash of identifier and text,
-* every block sends each bucket (dealt by anchor hash) one blob of its distinct runs with the
-  smallest document of each,
-* a bucket answers every block with the runs that start in another, smaller document and with
-  the runs whose windows have to be compared one by one.
-
-Hot passages cost a block one entry however many of its texts hold them, and a bucket one entry
-a block. No group of texts meets in a task; nothing is collected by the driver.
+"""Anchored runs: how the two span deduplicators bring equal windows together.
+
+A *window* is `width` consecutive symbols (words or bytes) of one text. Its *anchor* is the gram of
+`gram` symbols in it with the smallest hash, leftmost on ties: a choice that depends on the window's
+content alone, so equal windows have equal anchors at equal places. Consecutive windows that share
+an anchor form a *run*. Texts are dealt to blocks by a hash of identifier and text and travel
+compressed; blocks exchange messages with buckets, which are dealt by hashes of anchors:
+
+1. a block sends the anchors of its texts, a bucket tells which of them occur again;
+2. a block sends its distinct runs round repeated anchors, a bucket compares their windows (each
+   operator has its own way) and tells the source of every window: the smallest place it starts at.
+
+Anchors only choose what meets; they never decide that two windows are equal. The windows of an
+anchor that occurs more than HOT times travel one by one, dealt by their own hash, so no bucket
+holds all texts round a frequent passage. A bucket answers in the order it was asked, so replies
+carry no keys. No group of texts meets in a task, and nothing is collected by the driver.
 """
 
 from __future__ import annotations
 
+import struct
+import zlib
 from collections.abc import Callable, Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BYTE_CODES, MIX_1, STEP, U, mix, shuffle_width, text_buffers, words_of
+from .common import BYTE_CODES, IS_SPACE, MIX_1, STEP, U, mix, shuffle_width, text_buffers, words_of
 
-#: symbols hashed at a time; bounds a worker's temporary arrays
+#: symbols hashed at a time; bounds a worker's temporary arrays, whatever the length of a text
 CHUNK = 1 << 19
-BLOB = "bucket int, block int, blob binary"
-REPLY = "block int, kind int, keys binary, sources binary, marks binary"
+#: bytes of text of a block at most on average, and bytes a task gathers before it compresses them
+BLOCK_BYTES, GATHER = 64 << 20, 32 << 20
+#: occurrences of an anchor from which its windows travel one by one
+HOT = 4096
+TEXTS = "block int, blob binary"
+MESSAGE = "bucket int, block int, blob binary"
+REPLY = "block int, bucket int, kind int, blob binary"
 NO_DOC = np.iinfo(np.int64).max
 
 
@@ -70,6 +76,24 @@ def chained(s: np.ndarray, n: int, salt: int) -> np.ndarray:
         power ^= power >> U(29)
 
 
+def codes8(raw: np.ndarray) -> np.ndarray:
+    """The eight bytes from every place on as one number."""
+    c = raw.astype(U)
+    for size in (1, 2, 4):
+        c = c[:-size] | c[size:] << U(8 * size)
+    return c
+
+
+def byte_grams(raw: np.ndarray, n: int) -> np.ndarray:
+    if n < 8 or len(raw) < n:
+        return chained(BYTE_CODES[raw], n, 11)
+    c, m, out, scale = codes8(raw), len(raw) - n + 1, None, int(STEP)
+    for at in [*range(0, n - 7, 8), *([n - 8] if n % 8 else [])]:
+        part = c[at : at + m] * U(scale)
+        out, scale = part if out is None else out + mix(part), scale * int(STEP) % 2**64
+    return mix(out)
+
+
 def sliding_least(x: np.ndarray, n: int) -> np.ndarray:
     """Minimum over every n consecutive elements."""
     size = 1
@@ -79,87 +103,152 @@ def sliding_least(x: np.ndarray, n: int) -> np.ndarray:
     return np.minimum(x[: len(x) - (n - size)], x[n - size :]) if n > size else x
 
 
+def spread(first: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """Indices first, first+1, ... of each run."""
+    ends = np.cumsum(count)
+    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(first - (ends - count), count)
+
+
+def heads_of(*columns: np.ndarray) -> np.ndarray:
+    """Where a row differs from the one before in any column."""
+    out = np.ones(len(columns[0]), bool)
+    out[1:] = np.any([c[1:] != c[:-1] for c in columns], 0)
+    return out
+
+
 @dataclass
 class Runs:
-    """Runs of one chunk. row: text of the block; first: window in the text; count: windows; keys: run identifiers; anchor: identifiers of their anchors; windows: identifiers of all windows; at: index of each run's first window in them."""
+    """row: text of the block; at: first window, as a place in the block; count: windows; anchor: identifiers."""
 
     row: np.ndarray
-    first: np.ndarray
+    at: np.ndarray
     count: np.ndarray
-    keys: np.ndarray
     anchor: np.ndarray
-    windows: np.ndarray
-    at: np.ndarray
 
-
-def runs_of(symbols: np.ndarray, bounds: np.ndarray, shape: Shape) -> Runs | None:
-    """bounds: index of each text's first symbol, with the end."""
-    n, w = len(symbols), shape.width
-    if n < w:
-        return None
-    grams = chained(symbols, shape.gram, 11)
-    windows = chained(symbols, w, 23)
-    bits = U(max(20, int(n).bit_length()))
-    ranked = (grams >> bits << bits) | np.arange(len(grams), dtype=U)
-    place = sliding_least(ranked, w - shape.gram + 1) & ((U(1) << bits) - U(1))
-    place = place[: n - w + 1].astype(np.int64)
-    valid = np.ones(n - w + 1, bool)
-    for b in bounds[1:-1]:  # windows must not cross into the next text
-        valid[max(0, b - w + 1) : b] = False
-    index = np.flatnonzero(valid)
-    if not len(index):
-        return None
-    p = place[index]
-    opens = np.ones(len(index), bool)
-    opens[1:] = (p[1:] != p[:-1]) | (index[1:] != index[:-1] + 1)
-    o = np.flatnonzero(opens)
-    first, count = index[o], np.diff(np.append(o, len(index)))
-    anchor = grams[p[o]]
-    run = mix(mix(windows[first] * STEP + count.astype(U)) + windows[first + count - 1] * MIX_1)
-    row = np.searchsorted(bounds, first, "right") - 1
-    return Runs(row, first - bounds[row], count, run, anchor, windows, first)
+    def take(self, i: np.ndarray) -> Runs:
+        return Runs(self.row[i], self.at[i], self.count[i], self.anchor[i])
+
+
+def runs_of(symbols: np.ndarray, bounds: np.ndarray, shape: Shape) -> Runs:
+    """symbols: word hashes, or bytes; bounds: place of each text's first symbol, with the end."""
+    w, out = shape.width, []
+    for s in range(0, len(symbols) - w + 1, CHUNK):
+        part = symbols[s : s + CHUNK + w - 1]
+        m = len(part) - w + 1
+        grams = byte_grams(part, shape.gram) if shape.unit == "byte" else chained(part, shape.gram, 11)
+        bits = U(max(20, len(part).bit_length()))
+        place = sliding_least((grams >> bits << bits) | np.arange(len(grams), dtype=U), w - shape.gram + 1)
+        place = (place & ((U(1) << bits) - U(1))).astype(np.int64)[:m]
+        inner = bounds[np.searchsorted(bounds, s, "right") : np.searchsorted(bounds, s + len(part))] - s
+        crossing = np.zeros(m + 1, np.int32)  # windows must not cross into the next text
+        np.add.at(crossing, np.clip(inner - w + 1, 0, m), 1)
+        np.add.at(crossing, np.clip(inner, 0, m), -1)
+        index = np.flatnonzero(np.cumsum(crossing[:-1]) == 0)
+        if len(index):
+            p = place[index]
+            o = np.flatnonzero(heads_of(p, index - np.arange(len(index))))
+            out.append((index[o] + s, np.diff(np.append(o, len(index))), grams[p[o]]))
+    at, count, anchor = (np.concatenate(x) for x in zip(*out)) if out else (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, U))
+    return Runs(np.searchsorted(bounds, at, "right") - 1, at, count, anchor)
+
+
+def block_words(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(word hashes, index of each text's first word), hashed by parts cut at white space or between texts."""
+    hashes, starts, a = [], [], 0
+    while a < len(raw):
+        z = min(a + 6 * CHUNK, len(raw))
+        text = int(offsets[np.searchsorted(offsets, z)])
+        while z < text and not IS_SPACE[raw[z]]:
+            z += 1
+        inner = offsets[np.searchsorted(offsets, a, "right") : np.searchsorted(offsets, z)]
+        h, s, _, _ = words_of(raw[a:z], np.concatenate([[0], inner - a, [z - a]]))
+        hashes.append(h)
+        starts.append(s + a)
+        a = z
+    if not hashes:
+        return np.zeros(0, U), np.zeros(len(offsets), np.int64)
+    return np.concatenate(hashes), np.searchsorted(np.concatenate(starts), offsets)
 
 
 @dataclass
 class Block:
-    """Texts of a block in the order of their documents; a null identifier comes last and matches nothing."""
+    """Texts of a block by identifier (a null one comes last and matches nothing); the order is the same whenever the block is made."""
 
+    number: int
+    shape: Shape
     ids: np.ndarray
     known: np.ndarray
-    order: np.ndarray
     raw: np.ndarray
     offsets: np.ndarray
+    extra: dict = field(default_factory=dict)
 
     @classmethod
-    def of(cls, table: pa.Table) -> Block:
-        known = ~np.asarray(table["doc_id"].is_null())
-        ids = table["doc_id"].fill_null(NO_DOC).to_numpy()
-        order = np.argsort(ids, kind="stable")
-        raw, offsets = text_buffers(table["text"].take(pa.array(order)))
-        return cls(ids[order], known[order], order, raw, offsets)
-
-    def chunks(self, shape: Shape, wanted: np.ndarray | None = None) -> Iterator[tuple]:
-        """(first row, end row, symbols, bounds, Runs or None, word starts, word ends); wanted: rows to take."""
-        rows = len(self.ids)
-        a = 0
-        while a < rows:
-            limit = self.offsets[a] + CHUNK * (1 if shape.unit == "byte" else 6)
-            b = max(a + 1, int(np.searchsorted(self.offsets, limit, "right")) - 1)
-            if wanted is None or wanted[a:b].any():
-                part = self.raw[self.offsets[a] : self.offsets[b]]
-                offs = self.offsets[a : b + 1] - self.offsets[a]
-                if shape.unit == "byte":
-                    symbols, bounds, starts, ends = BYTE_CODES[part], offs, None, None
-                else:
-                    symbols, starts, ends, bounds = words_of(part, offs)
-                yield a, b, symbols, bounds, runs_of(symbols, bounds, shape), starts, ends
-            a = b
-
-
-def planes(x: np.ndarray) -> bytes:
-    """Byte planes: constant high bytes of small numbers compress to nothing."""
+    def of(cls, number: int, blobs: pa.ChunkedArray, shape: Shape) -> Block:
+        import zstandard
+
+        ids, known, sizes, raws = [], [], [], []
+        for x in blobs:
+            data = zstandard.ZstdDecompressor().decompress(x.as_py())
+            n = struct.unpack_from("<q", data)[0]
+            ids.append(np.frombuffer(data, np.int64, n, 8))
+            sizes.append(np.frombuffer(data, np.int64, n, 8 + 8 * n))
+            known.append(np.frombuffer(data, bool, n, 8 + 16 * n))
+            raws.append(np.frombuffer(data, np.uint8, -1, 8 + 17 * n))
+        if not ids:
+            return cls(number, shape, np.zeros(0, np.int64), np.zeros(0, bool), np.zeros(0, np.uint8), np.zeros(1, np.int64))
+        ids, known, sizes, raw = (np.concatenate(x) for x in (ids, known, sizes, raws))
+        ends = np.cumsum(sizes)
+        sums = np.array([zlib.crc32(raw[e - n : e]) for e, n in zip(ends.tolist(), sizes.tolist())], np.int64)
+        order = np.lexsort((sizes, sums, ids, ~known))
+        starts = ends - sizes
+        ordered = np.empty_like(raw)
+        offsets = np.concatenate([[0], np.cumsum(sizes[order])])
+        for i, (s, n) in enumerate(zip(starts[order].tolist(), sizes[order].tolist())):
+            ordered[offsets[i] : offsets[i] + n] = raw[s : s + n]
+        return cls(number, shape, ids[order], known[order], ordered, offsets)
+
+    @cached_property
+    def sequence(self) -> tuple[np.ndarray, np.ndarray]:
+        """(symbols, place of each text's first symbol)."""
+        return (self.raw, self.offsets) if self.shape.unit == "byte" else block_words(self.raw, self.offsets)
+
+    @cached_property
+    def runs(self) -> Runs:
+        """Runs of texts with an identifier."""
+        r = runs_of(*self.sequence, self.shape)
+        return r.take(np.flatnonzero(self.known[r.row]))
+
+    def text(self, i: int) -> bytes:
+        return self.raw[self.offsets[i] : self.offsets[i + 1]].tobytes()
+
+    def asked(self, buckets: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Distinct anchors by bucket: (anchor, bucket, occurrences, index of each run's anchor)."""
+        k, inverse, n = np.unique(self.runs.anchor, return_inverse=True, return_counts=True)
+        bucket = bucket_of(k, buckets)
+        order = np.lexsort((k, bucket))
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        return k[order], bucket[order], n[order], place[inverse]
+
+    def repeated(self, replies: pa.Table, buckets: int) -> tuple[Runs, np.ndarray]:
+        """Runs round repeated anchors, those of hot ones window by window, and whether their anchor is hot."""
+        codes = np.concatenate([np.frombuffer(x, np.uint8) for x in told(replies, 0)] or [np.zeros(0, np.uint8)])
+        code = codes[self.asked(buckets)[3]] if len(self.runs.row) else np.zeros(0, np.uint8)
+        some, hot = self.runs.take(np.flatnonzero(code == 1)), self.runs.take(np.flatnonzero(code == 2))
+        each = np.repeat(np.arange(len(hot.row)), hot.count)
+        single = Runs(hot.row[each], spread(hot.at, hot.count), np.ones(len(each), np.int64), hot.anchor[each])
+        both = Runs(*(np.concatenate([getattr(some, c), getattr(single, c)]) for c in ("row", "at", "count", "anchor")))
+        return both, np.repeat([False, True], [len(some.row), len(single.row)])
+
+
+def bucket_of(k: np.ndarray, buckets: int) -> np.ndarray:
+    return ((k & U(0xFFFFFFFF)) % U(buckets)).astype(np.int64)
+
+
+def planes(x: np.ndarray, size: int | None = None) -> bytes:
+    """Byte planes, the lowest first: constant high bytes of small numbers compress to nothing. size: bytes of a number to keep."""
     x = np.ascontiguousarray(x)
-    return x.view(np.uint8).reshape(len(x), x.itemsize).T.tobytes()
+    return x.view(np.uint8).reshape(len(x), x.itemsize).T[:size].tobytes()
 
 
 def unplanes(b: bytes | memoryview, dtype) -> np.ndarray:
@@ -167,185 +256,113 @@ def unplanes(b: bytes | memoryview, dtype) -> np.ndarray:
     return np.ascontiguousarray(np.frombuffer(b, np.uint8).reshape(size, -1).T).view(dtype).ravel()
 
 
-def packed(*columns: np.ndarray) -> bytes:
-    return b"".join(planes(x) for x in columns)
+def framed(*columns: np.ndarray) -> bytes:
+    """Columns of any lengths and kinds as one blob."""
+    head = struct.pack(f"<{len(columns)}q", *(len(c) for c in columns))
+    return head + b"".join(planes(c) for c in columns)
 
 
-def unpacked(blob: bytes, kinds: tuple) -> list[np.ndarray]:
-    sizes = [np.dtype(t).itemsize for t in kinds]
-    n, view, out = len(blob) // sum(sizes), memoryview(blob), []
-    for t, size in zip(kinds, sizes):
-        out.append(unplanes(view[: n * size], t))
-        view = view[n * size :]
+def unframed(blob: bytes, kinds: tuple) -> list[np.ndarray]:
+    view, out = memoryview(blob), []
+    at = 8 * len(kinds)
+    for n, kind in zip(struct.unpack_from(f"<{len(kinds)}q", blob), kinds):
+        size = n * np.dtype(kind).itemsize
+        out.append(unplanes(view[at : at + size], kind))
+        at += size
     return out
 
 
-#: columns of a bucket's blobs by kind: identifier, smallest document, whether a larger one has it; a run's anchor, upper half
-BLOBS = {0: (U, np.int64, np.uint8, np.uint32), 1: (U, np.int64, np.uint8)}
-
-
-def distinct(keys: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct keys, their smallest document, whether a larger one has them too, first places."""
-    if not len(keys):
-        return keys, docs, np.zeros(0, bool), np.zeros(0, np.int64)
-    order = np.lexsort((docs, keys))
-    k, d = keys[order], docs[order]
-    heads = np.ones(len(k), bool)
-    heads[1:] = k[1:] != k[:-1]
-    at = np.flatnonzero(heads)
-    tails = np.append(at[1:], len(k)) - 1
-    return k[at], d[at], d[tails] != d[at], order[at]
-
-
-def dealt(columns: tuple, order: np.ndarray, bucket: np.ndarray, block: int) -> pa.RecordBatch:
-    """One blob a bucket; order: rows by bucket."""
-    columns, bucket = [x[order] for x in columns], bucket[order]
-    at = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])) if len(bucket) else np.zeros(0, np.int64)
-    ends = np.append(at[1:], len(bucket))
-    return pa.record_batch([pa.array(bucket[at].astype(np.int32)), pa.array(np.full(len(at), block, np.int32)), pa.array([packed(*(x[i:j] for x in columns)) for i, j in zip(at, ends)], pa.binary())], ["bucket", "block", "blob"])
-
-
-def deal_blocks(df: DataFrame, doc_id: str, text: str) -> DataFrame:
-    n = shuffle_width(df.sparkSession)
-    return df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(n)).cast("int").alias("block"), "doc_id", "text")
-
+def parts(bucket: np.ndarray) -> Iterator[tuple[int, slice]]:
+    """(bucket, its rows) of rows sorted by bucket."""
+    at = np.flatnonzero(heads_of(bucket)) if len(bucket) else np.zeros(0, np.int64)
+    for a, z in zip(at, np.append(at[1:], len(bucket))):
+        yield int(bucket[a]), slice(int(a), int(z))
 
-def send_runs(shape: Shape, buckets: int) -> Callable:
-    def f(key, table):
-        b = Block.of(table)
-        got: list[list[np.ndarray]] = [[], [], []]
-        for a, _, _, _, runs, _, _ in b.chunks(shape):
-            if runs is not None:
-                use = b.known[a + runs.row]
-                for x, y in zip(got, (runs.keys[use], b.ids[a + runs.row[use]], runs.anchor[use])):
-                    x.append(y)
-        k, d, anchors = (np.concatenate(x) if x else np.zeros(0, t) for x, t in zip(got, (U, np.int64, U)))
-        k, d, many, at = distinct(k, d)
-        top, bucket = (anchors[at] >> U(32)).astype(np.uint32), ((anchors[at] & U(0xFFFFFFFF)) % U(buckets)).astype(np.int64)
-        return pa.Table.from_batches([dealt((k, d, many.astype(np.uint8), top), np.lexsort((top, bucket)), bucket, key[0].as_py())])
 
-    return f
+def rows_table(rows: list[tuple], schema: str) -> pa.Table:
+    """Rows as an Arrow table of a schema of int, long, string and binary columns."""
+    kinds = {"int": pa.int32(), "long": pa.int64(), "string": pa.string(), "binary": pa.binary(), "array<long>": pa.list_(pa.int64()), "array<int>": pa.list_(pa.int32())}
+    fields = [x.split() for x in schema.split(", ")]
+    return pa.table([pa.array(c, kinds[k]) for c, (_, k) in zip(zip(*rows) if rows else [[]] * len(fields), fields)], names=[n for n, _ in fields])
 
 
-def answer(kind: int) -> Callable:
-    """A bucket's answers to its blocks. kind 0: runs, grouped by anchor and then by run; kind 1: single windows."""
-
-    def f(table):
-        blocks = table["block"].to_numpy()
-        blobs = [unpacked(x.as_py(), BLOBS[kind]) for x in table["blob"]]
-        sizes = np.array([len(x[0]) for x in blobs])
-        k, d, many, *top = (np.concatenate(x) for x in zip(*blobs))
-        origin = np.repeat(np.arange(len(blobs)), sizes)
-        order = np.lexsort((d, k, *top))
-        k, d, many, origin = k[order], d[order], many[order].astype(bool), origin[order]
-        heads = np.ones(len(k), bool)
-        heads[1:] = k[1:] != k[:-1]
-        if kind == 0:
-            a = top[0][order]
-            heads[1:] |= a[1:] != a[:-1]
-        at = np.flatnonzero(heads)
-        group = np.cumsum(heads) - 1
-        source = d[at][group]
-        mark = np.zeros(len(k), np.uint8)
-        if kind == 0:  # the initial bucket of a run is its anchor's upper half
-            tops = np.ones(len(a), bool)
-            tops[1:] = a[1:] != a[:-1]
-            cut = np.flatnonzero(tops)
-            classes = np.add.reduceat(heads.astype(np.int64), cut)
-            several = (np.minimum.reduceat(d, cut) != np.maximum.reduceat(d, cut)) | np.logical_or.reduceat(many, cut)
-            mark[(((classes > 1) & several)[np.cumsum(tops) - 1]) & (d == source)] = 1
-        told = np.flatnonzero((source < d) | many | (mark > 0))
-        told = told[np.argsort(origin[told], kind="stable")]
-        cuts = np.searchsorted(origin[told], np.arange(len(blobs) + 1))
-        rows = [(int(blocks[i]), kind, k[t].tobytes(), planes(source[t]), mark[t].tobytes()) for i in range(len(blobs)) if len(t := told[cuts[i] : cuts[i + 1]])]
-        return pa.Table.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows) if rows else [[]] * 5, (pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.binary()))], ["block", "kind", "keys", "sources", "marks"])
+def told(replies: pa.Table, kind: int) -> list[bytes]:
+    """A block's replies of one kind, by bucket."""
+    rows = [(b, x) for b, k, x in zip(*(replies[c].to_pylist() for c in ("bucket", "kind", "blob"))) if k == kind]
+    return [x for _, x in sorted(rows, key=lambda r: r[0])]
 
-    return f
 
+def compressed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(block, doc_id, text) -> (block, blob): the texts for each block, compressed together."""
+    import zstandard
 
-def told(replies: pa.Table, kind: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """A block's replies of one kind, sorted by key."""
-    rows = [i for i, x in enumerate(replies["kind"].to_pylist()) if x == kind]
-    if not rows:
-        return np.zeros(0, U), np.zeros(0, np.int64), np.zeros(0, np.uint8)
-    k, s, m = (np.concatenate([f(replies[c][i].as_py()) for i in rows]) for c, f in (("keys", lambda x: np.frombuffer(x, U)), ("sources", lambda x: unplanes(x, np.int64)), ("marks", lambda x: np.frombuffer(x, np.uint8))))
-    order = np.argsort(k, kind="stable")
-    return k[order], s[order], m[order]
+    held, size = [], 0
 
+    def out() -> pa.RecordBatch:
+        t = pa.Table.from_batches(held)
+        block, known = t["block"].to_numpy(), ~np.asarray(t["doc_id"].is_null())
+        ids = t["doc_id"].fill_null(NO_DOC).to_numpy()
+        raw, offsets = text_buffers(t["text"])
+        order = np.argsort(block, kind="stable")
+        rows = []
+        for b, at in parts(block[order]):
+            i = order[at]
+            texts = [raw[offsets[j] : offsets[j + 1]].tobytes() for j in i]
+            data = struct.pack("<q", len(i)) + ids[i].tobytes() + np.array([len(x) for x in texts], np.int64).tobytes() + known[i].tobytes() + b"".join(texts)
+            rows.append((b, zstandard.ZstdCompressor(level=1).compress(data)))
+        return rows_table(rows, TEXTS).combine_chunks().to_batches()[0]
 
-def found(keys: np.ndarray, sorted_keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(whether, where) each key is among the sorted ones."""
-    if not len(sorted_keys):
-        return np.zeros(len(keys), bool), np.zeros(len(keys), np.int64)
-    at = np.minimum(np.searchsorted(sorted_keys, keys), len(sorted_keys) - 1)
-    return sorted_keys[at] == keys, at
+    for batch in batches:
+        if len(batch):
+            held.append(batch)
+            size += batch.nbytes
+        if size >= GATHER:
+            yield out()
+            held, size = [], 0
+    if held:
+        yield out()
 
 
-def spread(first: np.ndarray, count: np.ndarray) -> np.ndarray:
-    """Indices first, first+1, ... of each run."""
-    ends = np.cumsum(count)
-    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(first - (ends - count), count)
+def deal_blocks(df: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """(block, blob) of all texts; a block is bounded by the shuffle's width and by BLOCK_BYTES."""
+    docs = df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
+    total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    n = max(shuffle_width(df.sparkSession), -(-total // BLOCK_BYTES))
+    return docs.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(n)).cast("int").alias("block"), "doc_id", "text").mapInArrow(compressed, TEXTS)
 
 
-def send_windows(shape: Shape, buckets: int) -> Callable:
-    """Single windows of the runs that share an anchor with other runs, from the smallest document of each."""
-
-    def f(key, table, replies):
-        k, s, m = told(replies, 0)
-        k, s = k[m > 0], s[m > 0]
-        got: list[list[np.ndarray]] = [[], []]
-        if len(k) and table.num_rows:
-            b = Block.of(table)
-            for a, _, _, _, runs, _, _ in b.chunks(shape, np.isin(b.ids, s)):
-                if runs is not None:
-                    hit, at = found(runs.keys, k)
-                    hit &= b.known[a + runs.row] & (b.ids[a + runs.row] == s[at])
-                    got[0].append(runs.windows[spread(runs.at[hit], runs.count[hit])])
-                    got[1].append(np.repeat(b.ids[a + runs.row[hit]], runs.count[hit]))
-        w, d = (np.concatenate(x) if x else np.zeros(0, t) for x, t in zip(got, (U, np.int64)))
-        w, d, many, _ = distinct(w, d)
-        bucket = (w % U(buckets)).astype(np.int64)
-        return pa.Table.from_batches([dealt((w, d, many.astype(np.uint8)), np.argsort(bucket, kind="stable"), bucket, key[0].as_py())])
+def send_anchors(shape: Shape, buckets: int) -> Callable:
+    def f(key, table):
+        b = Block.of(key[0].as_py(), table["blob"], shape)
+        k, bucket, n, _ = b.asked(buckets)
+        few = np.minimum(n, 65535).astype(np.uint16)
+        return rows_table([(i, b.number, planes(k[at] >> U(16), 6) + planes(few[at])) for i, at in parts(bucket)], MESSAGE)
 
     return f
 
 
-def covered(b: Block, shape: Shape, replies: pa.Table) -> Iterator[tuple]:
-    """For each chunk: (first row, end row, bounds, mask of removed symbols, word starts, word ends, runs removed)."""
-    k, s, _ = told(replies, 0)
-    kw, sw, _ = told(replies, 1)
-    for a, z, symbols, bounds, runs, starts, ends in b.chunks(shape):
-        delta = np.zeros(len(symbols) + 1, np.int32)
-        if runs is not None and (len(k) or len(kw)):
-            docs, known = b.ids[a + runs.row], b.known[a + runs.row]
-            hit, at = found(runs.keys, k)
-            later = hit & known & (docs > s[at] if len(k) else False)
-            np.add.at(delta, runs.at[later], 1)
-            np.add.at(delta, runs.at[later] + runs.count[later] + shape.width - 1, -1)
-            rest = known & ~later
-            if len(kw) and rest.any():
-                places = spread(runs.at[rest], runs.count[rest])
-                hit, at = found(runs.windows[places], kw)
-                hit &= np.repeat(docs[rest], runs.count[rest]) > sw[at]
-                np.add.at(delta, places[hit], 1)
-                np.add.at(delta, places[hit] + shape.width, -1)
-        yield a, z, bounds, np.cumsum(delta[:-1]) > 0, starts, ends
-
-
-def repeats(df: DataFrame, shape: Shape, finish: Callable, schema: str, doc_id: str, text: str) -> DataFrame:
-    """finish(Block, replies) -> pa.Table of `schema`."""
-    spark = df.sparkSession
-    buckets = shuffle_width(spark)
-    texts = deal_blocks(df, doc_id, text)
-    runs = texts.groupBy("block").applyInArrow(send_runs(shape, buckets), BLOB)
-    first = runs.groupBy("bucket").applyInArrow(answer(0), REPLY)
-    single = texts.groupBy("block").cogroup(first.groupBy("block")).applyInArrow(send_windows(shape, buckets), BLOB)
-    second = single.groupBy("bucket").applyInArrow(answer(1), REPLY)
-
-    def last(key, table, replies):
-        return finish(Block.of(table), replies)
-
-    return texts.groupBy("block").cogroup(first.unionByName(second).groupBy("block")).applyInArrow(last, schema)
+def answer_anchors(key, table):
+    """Each block's anchors, in its order: 0 occurs once, 1 repeated, 2 hot. 48 bits of a hash tell anchors apart here; a chance meeting costs a message, not a result."""
+    keys, counts, sizes = [], [], []
+    for x in table["blob"]:
+        data = memoryview(x.as_py())
+        n = len(data) // 8
+        keys.append(unplanes(bytes(data[: 6 * n]) + bytes(2 * n), U))
+        counts.append(unplanes(data[6 * n :], np.uint16))
+        sizes.append(n)
+    _, inverse = np.unique(np.concatenate(keys), return_inverse=True)
+    total = np.bincount(inverse, np.concatenate(counts))[inverse]
+    code = (total > 1).astype(np.uint8) + (total > HOT)
+    ends = np.cumsum(sizes)
+    return rows_table([(b, key[0].as_py(), 0, code[e - n : e].astype(np.uint8).tobytes()) for b, e, n in zip(table["block"].to_pylist(), ends, sizes)], REPLY)
+
+
+def source_runs(texts: DataFrame, shape: Shape, send: Callable, answer: Callable) -> DataFrame:
+    """Replies of both rounds. send(shape, buckets) -> f(key, texts, replies); answer(key, messages) tells sources with kind 1."""
+    buckets = shuffle_width(texts.sparkSession)
+    first = texts.groupBy("block").applyInArrow(send_anchors(shape, buckets), MESSAGE).groupBy("bucket").applyInArrow(answer_anchors, REPLY)
+    runs = texts.groupBy("block").cogroup(first.groupBy("block")).applyInArrow(send(shape, buckets), MESSAGE)
+    return first.unionByName(runs.groupBy("bucket").applyInArrow(answer, REPLY))
 
 
 def spans_sql(width: int) -> str:

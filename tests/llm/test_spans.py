@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from factorweave.llm.op1_lines import line_dedup, suffix_ranks
-from factorweave.llm.op3_substring import substring_dedup
+from factorweave.llm.op3_substring import repeated_paths, substring_dedup
 from factorweave.llm.op4_minhash import chain, near_duplicates
 from factorweave.llm.op10_suffix import suffix_dedup
 
@@ -103,26 +103,48 @@ def test_unlike_members_of_one_bucket(spark):
     assert got == {i: i // 2 * 2 for i in range(240)}
 
 
-def test_runs_of_one_anchor_with_equal_half_hashes(spark):
-    """Two texts around one passage whose runs agree in 32 bits of their identifiers share no window."""
+def test_distinct_windows_round_one_phrase(spark):
+    """Many texts round one phrase that share no window lose nothing; those that share one do, also where the phrase is hot."""
+    phrase = "p0 p1 p2 p3 p4 p5 p6"
+    n = lambda i: F.substring(F.sha2(F.concat_ws("-", "id", F.lit(i)), 256), 1, 9)
+    df = spark.range(300_000).select(F.col("id").alias("doc_id"), F.concat_ws(" ", n(0), n(1), n(2), F.lit(phrase), n(3), n(4), n(5)).alias("text"))
+    assert substring_dedup(df).filter("n_removed > 0").count() == 0
+    assert suffix_dedup(df.limit(60_000)).filter("n_removed > 0").count() == 0
+    same = df.limit(5000).withColumn("text", F.concat_ws(" ", F.lit(phrase + " q0 q1 q2 q3 q4 q5"), "text"))
+    assert same.filter("doc_id > 0").count() == substring_dedup(same).filter("n_removed = 13").count() == suffix_dedup(same.withColumn("text", F.concat("text", F.lit(" " + phrase * 3)))).filter("n_removed > 50").count()
+
+
+def test_paths_of_repeated_windows(spark):
+    """A passage of three documents is one path, cut where another document branches off; a closed path has one start."""
+    w = [f"w{i}" for i in range(60)]
+    rows = [(1, " ".join(w)), (2, " ".join(w)), (3, " ".join(w[:30] + [f"x{i}" for i in range(30)])), (4, " ".join(w[:30] + [f"x{i}" for i in range(30)])), (5, "ha " * 30), (6, "ha " * 20)]
+    got = sorted((r.doc_id, r.start, r.n, r.offset) for r in repeated_paths(frame(spark, rows)).collect())
+    assert got == [(1, 0, 18, 0), (1, 18, 30, 0), (3, 18, 30, 0), (5, 0, 1, 0)]
+    ring = " ".join(f"r{i}" for i in range(20))
+    rows = [(1, " ".join([ring] * 3)), (2, " ".join([ring] * 3)[10:])]
+    paths = repeated_paths(frame(spark, rows)).collect()
+    assert len({r.path for r in paths}) == 1 and sum(r.n for r in paths) == 20
+
+
+def test_refinement_orders_by_bytes():
+    import numpy as np
+
+    from factorweave.llm.op10_suffix import refined
+
+    raw = np.random.default_rng(1).integers(97, 99, 3000).astype(np.uint8)
+    at = np.arange(0, 2900)
+    for depth in (8, 13, 32, 50):
+        texts, numbers = [raw[i : i + depth].tobytes() for i in at], refined(raw, at, depth).tolist()
+        assert len(set(zip(texts, numbers))) == len(set(texts)) == len(set(numbers))
+
+
+def test_texts_longer_than_a_chunk(spark):
+    """Arrays are made chunk by chunk inside a text; words and windows across the seams are kept."""
     import numpy as np
 
-    from factorweave.llm.common import words_of
-    from factorweave.llm.windows import Shape, runs_of
-
-    def hashed(texts):
-        offsets = np.cumsum([0, *map(len, texts)])
-        words, _, _, bounds = words_of(np.frombuffer("".join(texts).encode(), np.uint8), offsets)
-        return runs_of(words, bounds, Shape(13, 7, "word"))
-
-    rng = np.random.default_rng(12)
-    passages = [" ".join(f"p{i}_{j}" for j in range(7)) for i in range(20_000)]
-    lone = hashed([f"a b c {p} d e f" for p in passages])
-    passage = passages[int(lone.anchor.argmin())]
-    texts = ["{} {} {} {} {} {} {}".format(*x[:3], passage, *x[3:]) for x in rng.integers(10**6, 10**9, (300_000, 6)).tolist()]
-    half = hashed(texts).keys & np.uint64(0xFFFFFFFF)
-    order = np.argsort(half, kind="stable")
-    pairs = np.flatnonzero(half[order][1:] == half[order][:-1])
-    assert len(pairs)
-    rows = [(2 * n + j, texts[order[i + j]]) for n, i in enumerate(pairs) for j in range(2)]
-    assert substring_dedup(frame(spark, rows)).filter("n_removed > 0").count() == 0
+    words = np.random.default_rng(2).integers(0, 10**6, 700_000).astype(str)
+    long = " ".join(words)
+    cut = {r.doc_id: r for r in substring_dedup(frame(spark, [(1, long), (2, "y " + " ".join(words[524_200:524_400]) + " z")])).collect()}
+    assert cut[1].n_words == 700_000 and cut[1].n_removed == 0 and cut[2].kept == "y z"
+    b = {r.doc_id: r for r in suffix_dedup(frame(spark, [(1, long), (2, "-" * 60 + long[524_200:524_400] + "+")])).collect()}
+    assert b[1].n_removed == 0 and b[2].n_removed == 200
