@@ -31,6 +31,8 @@ SCHEMA = "doc_id long, n_words long, n_removed long, n_spans long, kept_sha256 s
 #: kind 0: edges at their source, as nodes; kind 1: a span of copies of edges at (sblock, srow, sstart)
 STRETCH = "kind int, block int, row int, doc_id long, start int, n int, sblock int, srow int, sstart int, nodes array<long>"
 FOUND = "block int, sblock int, srow int, sstart int, n int, digest binary"
+#: segments a task of the pointer doubling takes
+SEGMENTS = 200_000
 RUN = (np.uint8, np.int64, np.int32, np.int32, np.uint8, U)  # windows; document, row and place of the first copy; whether other documents have it; nodes
 SOURCE = (np.uint8, np.int64, np.int32, np.int32, np.int32)  # windows; document, block, row and place of their source
 
@@ -171,13 +173,16 @@ def segments(pieces: DataFrame) -> DataFrame:
 def pointers(ids: DataFrame, link: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Pointer doubling over links (id, to, offset): (rows (id, path, offset), the smallest id of each closed path).
 
-    Only pointers that have not met a path's start are joined, and those meet each row once."""
-    state = settle(ids.join(link, "id", "left").select("id", F.coalesce("to", "id").alias("to"), F.coalesce("offset", F.lit(0)).cast("long").alias("offset"), F.col("to").isNull().alias("done"), F.least("id", F.coalesce("to", "id")).alias("low")))
-    total, reach = state.count(), 1
-    while reach <= 2 * total and not (active := state.filter("NOT done")).isEmpty():
-        there = state.select(F.col("id").alias("to"), F.col("to").alias("to2"), F.col("offset").alias("offset2"), F.col("done").alias("done2"), F.col("low").alias("low2"))
-        step = active.join(there, "to").select("id", F.col("to2").alias("to"), (F.col("offset") + F.col("offset2")).alias("offset"), F.col("done2").alias("done"), F.least("low", "low2").alias("low"))
-        state, reach = settle(state.filter("done").unionByName(step)), 2 * reach
+    A pointer that has met a path's start joins with nothing; the others meet each row once."""
+    total = ids.count()
+    small = -(-total // SEGMENTS) or 1
+    state = settle(ids.join(link, "id", "left").select("id", F.coalesce("to", "id").alias("to"), F.coalesce("offset", F.lit(0)).cast("long").alias("offset"), F.col("to").isNull().alias("done"), F.least("id", F.coalesce("to", "id")).alias("low")).coalesce(small))
+    reach = 1
+    while reach <= 2 * total and not state.filter("NOT done").isEmpty():
+        there = state.select(F.col("id").alias("key"), F.col("to").alias("to2"), F.col("offset").alias("offset2"), F.col("done").alias("done2"), F.col("low").alias("low2"))
+        step = state.withColumn("key", F.when(F.col("done"), -1 - F.col("id")).otherwise(F.col("to"))).join(there, "key", "left")
+        state = settle(step.select("id", F.coalesce("to2", "to").alias("to"), (F.col("offset") + F.coalesce("offset2", F.lit(0))).alias("offset"), F.coalesce("done2", "done").alias("done"), F.least("low", "low2").alias("low")).coalesce(small))
+        reach *= 2
     return state.filter("done").select("id", F.col("to").alias("path"), "offset"), state.filter("NOT done AND id = low").select("id")
 
 

@@ -21,7 +21,7 @@ from __future__ import annotations
 import struct
 import zlib
 from collections.abc import Callable, Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 from functools import cached_property
 
 import numpy as np
@@ -125,7 +125,7 @@ class Runs:
     count: np.ndarray
     anchor: np.ndarray
 
-    def take(self, i: np.ndarray) -> Runs:
+    def take(self, i: np.ndarray | slice) -> Runs:
         return Runs(self.row[i], self.at[i], self.count[i], self.anchor[i])
 
 
@@ -147,9 +147,9 @@ def runs_of(symbols: np.ndarray, bounds: np.ndarray, shape: Shape) -> Runs:
         if len(index):
             p = place[index]
             o = np.flatnonzero(heads_of(p, index - np.arange(len(index))))
-            out.append((index[o] + s, np.diff(np.append(o, len(index))), grams[p[o]]))
-    at, count, anchor = (np.concatenate(x) for x in zip(*out)) if out else (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, U))
-    return Runs(np.searchsorted(bounds, at, "right") - 1, at, count, anchor)
+            at = index[o] + s
+            out.append(((np.searchsorted(bounds, at, "right") - 1).astype(np.int32), at, np.diff(np.append(o, len(index))).astype(np.int32), grams[p[o]]))
+    return Runs(*(np.concatenate(x) for x in zip(*out))) if out else Runs(np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int32), np.zeros(0, U))
 
 
 def block_words(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -180,7 +180,6 @@ class Block:
     known: np.ndarray
     raw: np.ndarray
     offsets: np.ndarray
-    extra: dict = field(default_factory=dict)
 
     @classmethod
     def of(cls, number: int, blobs: pa.ChunkedArray, shape: Shape) -> Block:
@@ -201,6 +200,7 @@ class Block:
         sums = np.array([zlib.crc32(raw[e - n : e]) for e, n in zip(ends.tolist(), sizes.tolist())], np.int64)
         order = np.lexsort((sizes, sums, ids, ~known))
         starts = ends - sizes
+        del raws, data
         ordered = np.empty_like(raw)
         offsets = np.concatenate([[0], np.cumsum(sizes[order])])
         for i, (s, n) in enumerate(zip(starts[order].tolist(), sizes[order].tolist())):
@@ -216,7 +216,7 @@ class Block:
     def runs(self) -> Runs:
         """Runs of texts with an identifier."""
         r = runs_of(*self.sequence, self.shape)
-        return r.take(np.flatnonzero(self.known[r.row]))
+        return r if self.known.all() else r.take(np.flatnonzero(self.known[r.row]))
 
     def text(self, i: int) -> bytes:
         return self.raw[self.offsets[i] : self.offsets[i + 1]].tobytes()
@@ -235,8 +235,9 @@ class Block:
         codes = np.concatenate([np.frombuffer(x, np.uint8) for x in told(replies, 0)] or [np.zeros(0, np.uint8)])
         code = codes[self.asked(buckets)[3]] if len(self.runs.row) else np.zeros(0, np.uint8)
         some, hot = self.runs.take(np.flatnonzero(code == 1)), self.runs.take(np.flatnonzero(code == 2))
+        self.__dict__.pop("runs")  # the others are not needed any more
         each = np.repeat(np.arange(len(hot.row)), hot.count)
-        single = Runs(hot.row[each], spread(hot.at, hot.count), np.ones(len(each), np.int64), hot.anchor[each])
+        single = Runs(hot.row[each], spread(hot.at, hot.count), np.ones(len(each), np.int32), hot.anchor[each])
         both = Runs(*(np.concatenate([getattr(some, c), getattr(single, c)]) for c in ("row", "at", "count", "anchor")))
         return both, np.repeat([False, True], [len(some.row), len(single.row)])
 
