@@ -9,7 +9,7 @@ found by three refining histograms, so that no source is ever sorted in one task
 
 from __future__ import annotations
 
-from collections.abc import Mapping
+from collections.abc import Mapping, Sequence
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -70,7 +70,7 @@ def route(capacity: Mapping[object, int], members: Mapping[object, tuple], quota
     return flow
 
 
-def mix_sources(df: DataFrame, members: Column, weights, size: Column, doc_id: str = "doc_id", most: int = 3, seed: int = 7, total: int | None = None) -> DataFrame:
+def mix_sources(df: DataFrame, members: Column, weights, size: Column, doc_id: str = "doc_id", most: int = 3, seed: int = 7, total: int | None = None, keep: Sequence[str] = ()) -> DataFrame:
     """Select documents so that each source gets its share of all tokens.
 
     members: array of the sources a row belongs to; weights: {source: weight}, or a function of the
@@ -78,10 +78,11 @@ def mix_sources(df: DataFrame, members: Column, weights, size: Column, doc_id: s
     excess is shared again. Returns doc_id, pattern, size, source_size, target, taken, key: one row
     for each input row; source_size and target are sums over the pattern's sources. The seeded
     last document of a pattern is taken in part (its leading words), so quotas are met exactly where
-    capacity allows. Nulls: a null member is a source of its own, a null size counts 0. Rows that
-    repeat a doc_id are separate. Empty table: no rows. More than MAX_PATTERNS patterns raise.
+    capacity allows. Nulls: a null member is a source of its own, a null array has no source and is
+    never taken, a null size counts 0. Rows that
+    repeat a doc_id are separate. Columns in `keep` come along. Empty table: no rows. More than MAX_PATTERNS patterns raise.
     """
-    base = settle(df.select(F.col(doc_id).alias("doc_id"), F.array_sort(F.array_distinct(members)).alias("pattern"), F.coalesce(size, F.lit(0)).cast("long").alias("size"), F.md5(F.concat_ws(":", F.lit(str(seed)), F.col(doc_id).cast("string"))).alias("key")))
+    base = settle(df.select(F.col(doc_id).alias("doc_id"), F.array_sort(F.array_distinct(F.coalesce(members, F.array()))).alias("pattern"), F.coalesce(size, F.lit(0)).cast("long").alias("size"), F.md5(F.concat_ws(":", F.lit(str(seed)), F.col(doc_id).cast("string"))).alias("key"), *keep))
     sums = base.groupBy("pattern").agg(F.sum("size").alias("n")).limit(MAX_PATTERNS + 1).collect()
     if len(sums) > MAX_PATTERNS:
         raise ValueError(f"more than {MAX_PATTERNS} membership patterns")
@@ -117,7 +118,7 @@ def mix_sources(df: DataFrame, members: Column, weights, size: Column, doc_id: s
     order = Window.partitionBy("pid").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)  # one cell of 16^9
     inner = inner.withColumn("more", F.greatest(F.lit(0), F.least(F.col("size"), F.col("left") - F.sum("size").over(order) + F.col("size"))))
     outer = row.filter((head != F.col("prefix")) | F.col("prefix").isNull()).withColumn("more", F.when(head < F.col("prefix"), F.col("size")).otherwise(F.lit(0)))
-    return outer.unionByName(inner).select("doc_id", "pattern", "size", "source_size", "target", (F.col("rounds") * F.col("size") + F.col("more")).cast("long").alias("taken"), "key")
+    return outer.unionByName(inner).select("doc_id", "pattern", "size", "source_size", "target", (F.col("rounds") * F.col("size") + F.col("more")).cast("long").alias("taken"), "key", *keep)
 
 
 def cycle(weights: tuple = (5, 2, 1)):

@@ -43,6 +43,10 @@ class WordIds:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.known: dict[bytes, bytes] = {}  # a word -> its ids, four bytes each
+        ids = lambda x: self.tokenizer.encode(x, add_special_tokens=False).ids
+        for gap in (" ", "  ", "\n", "\t", "\r\n", "\x0b", "\x0c"):
+            if ids(f"{gap}Ab{gap}9c,{gap}") != ids("Ab") + ids("9c,"):
+                raise ValueError(f"{path} joins words across white space or keeps it: texts can't be tokenised word by word")
 
     @classmethod
     def get(cls, path: str) -> WordIds:

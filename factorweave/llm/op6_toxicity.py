@@ -22,6 +22,8 @@ from .common import read, settle, text_buffers, words_of
 
 #: bytes of text hashed at a time
 CHUNK = 1 << 19
+#: occurrences of a word that count: a byte
+MOST = 255
 #: ASCII letters fold to lower case; other ASCII but digits separates words; bytes of other letters stay
 FOLD = np.arange(256, dtype=np.uint8)
 FOLD[65:91] += 32
@@ -40,14 +42,14 @@ def folded(column) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
 
 
 def counts(words: np.ndarray, bounds: np.ndarray, vocabulary: np.ndarray) -> np.ndarray:
-    """Texts x vocabulary: log(1 + occurrences). vocabulary: sorted."""
+    """Texts x vocabulary: log(1 + occurrences), MOST at most in training and scoring alike. vocabulary: sorted."""
     rows, v = len(bounds) - 1, len(vocabulary)
     if not v or not len(words):
         return np.zeros((rows, v))
     at = np.minimum(np.searchsorted(vocabulary, words), v - 1)
     hit = np.flatnonzero(vocabulary[at] == words)
     row = np.searchsorted(bounds, hit, "right") - 1
-    return np.log1p(np.bincount(row * v + at[hit], minlength=rows * v).reshape(rows, v))
+    return np.log1p(np.minimum(np.bincount(row * v + at[hit], minlength=rows * v), MOST).reshape(rows, v))
 
 
 @dataclass
@@ -97,7 +99,7 @@ def featured(vocabularies: list[np.ndarray]):
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for a, b, words, bounds in folded(batch["text"]):
-                x = np.minimum(np.concatenate([np.expm1(counts(words, bounds, v)) for v in vocabularies], 1).round(), 255).astype(np.uint8)
+                x = np.concatenate([np.expm1(counts(words, bounds, v)) for v in vocabularies], 1).round().astype(np.uint8)
                 yield pa.record_batch([batch["key"][a:b], batch["y"][a:b], pa.array([r.tobytes() for r in x], pa.binary())], ["key", "y", "x"])
 
     return f

@@ -25,6 +25,8 @@ from .op8_search import finite_vectors, matrix
 PARTS = "node long, links long, root long"
 #: vectors of a cell that meet in a task at most (twice: two tiles)
 TILE = 1024
+#: lengths of vectors that one call takes; more raise
+MAX_LENGTHS = 1000
 
 
 def e8(x: np.ndarray) -> np.ndarray:
@@ -166,11 +168,16 @@ def near_vectors(df: DataFrame, threshold: float = 0.9, recall: float = 0.97, sc
     """
     spark = df.sparkSession
     rows = df.select(F.col(vec_id).cast("long").alias("vec_id"))
-    norm = F.sqrt(F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x))
-    usable = finite_vectors(df, vec_id, embedding).filter("vec_id IS NOT NULL").withColumn("norm", norm).filter("norm > 0 AND norm < double('infinity')")
+    # the largest component is scaled out by a power of two, so squares neither overflow nor vanish
+    power = F.pow(F.lit(2.0), F.floor(F.log2("most")))
+    usable = finite_vectors(df, vec_id, embedding).filter("vec_id IS NOT NULL").withColumn("most", F.array_max(F.transform("v", F.abs))).filter("most > 0")
+    usable = usable.withColumn("v", F.when(F.col("most").between(1e-100, 1e100), F.col("v")).otherwise(F.transform("v", lambda x: x / power)))
+    usable = usable.withColumn("norm", F.sqrt(F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x)))
     usable = usable.withColumn("key", F.sha2(F.concat_ws(",", F.transform("v", lambda x: x.cast("string"))), 256))
     nodes = settle(usable.groupBy("key").agg(F.min("vec_id").alias("node"), F.count("*").alias("copies"), F.first("v").alias("v"), F.first("norm").alias("norm")))
-    sizes = {r["n"]: r["count"] for r in nodes.groupBy(F.size("v").alias("n")).count().limit(1000).collect()}
+    sizes = {r["n"]: r["count"] for r in nodes.groupBy(F.size("v").alias("n")).count().limit(MAX_LENGTHS + 1).collect()}
+    if len(sizes) > MAX_LENGTHS:
+        raise ValueError(f"vectors of more than {MAX_LENGTHS} lengths")
     found = []
     for dim, n in sorted(sizes.items()):
         blocks = max(1, min(round(np.log(max(n, 1) / cell_rows) / np.log(8)), 8))
@@ -189,8 +196,8 @@ def near_vectors(df: DataFrame, threshold: float = 0.9, recall: float = 0.97, sc
     out = usable.select("vec_id", "key").join(told.select("key", "copies", "node", "links", "root"), "key").select("vec_id", (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), F.coalesce("root", "node").alias("component_id"))
     left = df.select(F.col(vec_id).cast("long").alias("vec_id"), F.col(embedding).alias("embedding"))
     fine = F.forall("embedding", lambda x: F.coalesce(~F.isnan(x.cast("double")) & (F.abs(x.cast("double")) < float("inf")), F.lit(False)))
-    length = F.aggregate("embedding", F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double"))
-    odd = left.filter(F.col("vec_id").isNull() | F.col("embedding").isNull() | ~fine | ~(F.coalesce(F.sqrt(length), F.lit(0.0)) > 0) | ~(F.coalesce(F.sqrt(length), F.lit(0.0)) < float("inf")))
+    zero = ~F.exists("embedding", lambda x: x.cast("double") != 0)
+    odd = left.filter(F.col("vec_id").isNull() | F.col("embedding").isNull() | ~fine | zero)
     out = out.unionByName(odd.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id")))
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
 

@@ -177,6 +177,44 @@ def test_pipeline_stages(spark):
     assert 0 < docs.select("doc_id").distinct().count() <= before
 
 
+def test_pipeline_keeps_rows_apart(spark):
+    """Null and repeated identifiers: no row is lost or gets another row's text."""
+    import corpus_pipeline as c
+
+    shared = "a first line that is shared by several of the documents here\nand a second line that is shared too"
+    rows = [(5, "alpha one two\n" + shared, "en", "s", 1), (5, "beta three four", "en", "s", 1), (None, shared, "en", "s", 1), (7, shared + "\ngamma five", "en", "s", 1), (8, None, "en", "s", None), (9, "", "en", None, 0), (10, shared, "en", "t", 1)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    cut = c.drop_repeated_lines(spark, docs, SF)
+    assert cut.columns == docs.columns
+    assert sorted(map(str, ((r.doc_id, r.text) for r in cut.collect()))) == sorted(map(str, [(5, rows[0][1]), (5, rows[1][1]), (None, shared), (7, "gamma five"), (8, None), (9, "")]))
+    mixed = c.mix(spark, docs, SF)
+    texts = {r.text for r in mixed.collect()}
+    assert mixed.columns == docs.columns and shared in texts and {rows[0][1], rows[1][1]} & texts and None not in texts
+    near = c.drop_near_copies(spark, docs, SF).collect()
+    assert sorted(str(r.doc_id) for r in near) == ["5", "5", "8", "9", "None"]  # 7 and 10 share 16 of at most 19 shingles with the first 5
+    for stage in (c.drop_repeated_lines, c.drop_near_copies, c.mix, c.pack):
+        assert stage(spark, docs.limit(0), SF).count() == 0
+
+
+def test_null_members_and_lengths(spark):
+    df = spark.createDataFrame([(1, ["a"], 10), (2, None, 10), (3, ["a", "b"], 10)], "doc_id long, m array<string>, n int")
+    got = {r.doc_id: r.taken for r in mix_sources(df, F.col("m"), lambda s: dict.fromkeys(s, 1), F.col("n"), total=20).collect()}
+    assert got[2] == 0 and got[1] + got[3] == 20
+    rng = np.random.default_rng(3)
+    v = rng.standard_normal(16)
+    rows = [(1, (v * 1e200).tolist()), (2, ((v + 0.01) * 1e201).tolist()), (3, (v * 1e-200).tolist()), (4, ((v + 0.01) * 1e-201).tolist()), (5, (-v).tolist()), (6, [0.0] * 16)]
+    got = {r.vec_id: (r.n_links, r.component_id) for r in near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()}
+    assert got == {1: (3, 1), 2: (3, 1), 3: (3, 1), 4: (3, 1), 5: (0, 5), 6: (0, 6)}
+
+
+def test_ties_and_repeated_ids(spark):
+    """Equal scores go to the smaller vec_id; a repeated vec_id is a candidate each time but never its own."""
+    v = spark.createDataFrame([(i, [1.0, 2.0]) for i in (4, 3, 2, 1, 1)], "vec_id long, v array<double>")
+    got = [(r["rank"], r.vec_id) for r in top_k(v, v.filter("vec_id = 3"), 3).orderBy("rank").collect()]
+    assert got == [(1, 1), (2, 1), (3, 2)]
+    assert top_k(v.limit(0), v, 3).count() == 0
+
+
 def test_registry_names():
     from factorweave.llm import registry
 

@@ -90,6 +90,38 @@ def test_many_copies_and_near_copies(spark):
     assert substring_dedup(df).filter("doc_id > 0 AND n_removed < 118").count() == 0
 
 
+def test_classes_equal_all_pairs(spark):
+    """Classes against single linkage over all pairs of edited texts, at two thresholds."""
+    import numpy as np
+
+    from factorweave.llm.op4_minhash import similar
+
+    rng = np.random.default_rng(4)
+    rows = []
+    for f in range(12):
+        base = [f"b{f}_{i}" for i in range(150)]
+        for j in range(12):
+            words = list(base)
+            for i in rng.integers(0, 150, rng.integers(0, 9)):
+                words[i] = f"e{rng.integers(10**6)}"
+            rows.append((len(rows), " ".join(words)))
+    shingles = []
+    for _, t in rows:
+        w = t.split()
+        shingles.append([tuple(w[i : i + 5]) for i in range(len(w) - 4)])
+    known: dict = {}
+    items = [np.array([known.setdefault(x, len(known)) for x in s], np.uint32) for s in shingles]
+    for threshold in (0.8, 0.7):
+        root = list(range(len(rows)))
+        for i in range(len(rows)):
+            for j in range(i):
+                if similar(items[i], items[j], threshold):
+                    a, b = sorted((root[i], root[j]))
+                    root = [a if x == b else x for x in root]
+        got = {r.doc_id: r.class_id for r in near_duplicates(frame(spark, rows), threshold=threshold, sketches=48).collect()}
+        assert got == dict(enumerate(root))
+
+
 def test_unlike_members_of_one_bucket(spark):
     """Texts on one template: far from the leaders, near each other in pairs."""
     import numpy as np
