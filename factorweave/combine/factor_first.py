@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from ..decompose.als import cp_als_batched
 from ..io.session import settle
 from ..linalg.products import cross_grams, hadamard, pseudo_inverse
-from ..model.factors import ROWS, CpModel, absorb, as_list
+from ..model.factors import ROWS, CpModel, absorb, as_list, row_arrays
 from ..model.tensor import CooTensor
 from .blocks import split_factors
 
@@ -135,8 +135,11 @@ def assembled(rows: DataFrame, x: list[dict[str, np.ndarray]]) -> DataFrame:
         for b in batches:
             if not b.num_rows:
                 continue
-            mode, block = b["mode"].to_numpy(), np.array(b["block"].to_pylist())
-            p, q = (np.array([r if r is not None else [0.0] * rank for r in b[c].to_pylist()]) for c in ("p", "q"))
+            mode, block = b["mode"].to_numpy(), np.asarray(b["block"].cast("string"))
+            p, q = (np.zeros((b.num_rows, rank)) for _ in range(2))
+            for c, m in (("p", p), ("q", q)):
+                there = np.flatnonzero(np.asarray(b[c].is_valid()))
+                m[there] = row_arrays(b[c].take(pa.array(there)), rank)
             out = np.zeros((b.num_rows, rank))
             for n in np.unique(mode):
                 for k, (u, w) in {"L": ("L", None), "C": ("P", "Q"), "R": (None, "R")}.items():
@@ -214,8 +217,13 @@ def fold_sources(tensors: list[CooTensor], rank: int = 10, chooser: str = "densi
     """Many sources by repeated union: the merged model is the left one of the next step, cells stay where they are."""
     from ..relational.ops import union
 
+    if not tensors:
+        raise ValueError("no sources")
+    if len(tensors) == 1:
+        return cp_als_batched({"only": tensors[0]}, rank, options.get("als_sweeps", 50), options.get("als_tol", 1e-4), options.get("seed", 0)).get("only")
     model, so_far = None, tensors[0]
     for t in tensors[1:]:
         model = factor_first(so_far, t, rank, left_model=model, chooser=chooser, **options)
         so_far = union(so_far, t)
+        so_far = so_far.with_cells(settle(so_far.cells))  # the next step starts from it, not from all sources
     return model

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..io.session import settle
 from ..linalg.products import hadamard, inner
 from ..measure.fit import fit, fit_of
-from ..model.factors import CpModel, absorb
+from ..model.factors import CpModel, absorb, normalize
 from ..model.tensor import CooTensor, density
 from ..relational.ops import intersect, union
 from .blocks import split_factors
@@ -35,7 +35,9 @@ def choose_common(left: CooTensor, right: CooTensor, p: CpModel, q: CpModel, mea
     elif measure == "best":
         a, b = best_fits(left, right, p, q)
     else:
-        rows = settle(split_factors(p, q))  # unit columns; weights apart
+        if measure != "merged_fit":  # models of any scale: unit columns, weights apart
+            p, q = normalize(p), normalize(q)
+        rows = settle(split_factors(p, q))
         g = block_grams(rows, p.order, p.rank)
         one = np.ones(p.rank)
         if measure == "overlap_norm":

@@ -9,9 +9,9 @@ from pyspark.sql import functions as F
 
 from ..decompose.als import cp_als, cp_als_batched
 from ..io.session import settle
-from ..linalg.products import grams, hadamard, pseudo_inverse
+from ..linalg.products import cross_grams, hadamard, pseudo_inverse
 from ..measure.fit import fit
-from ..model.factors import CpModel, absorb, map_rows, normalize, wide
+from ..model.factors import CpModel, absorb, map_rows, normalize
 from ..model.tensor import CooTensor
 from ..relational.ops import join
 
@@ -42,18 +42,25 @@ def composed(a: CpModel, b: CpModel, t: CooTensor, u: CooTensor, on: Sequence[st
 
 
 def compressed(model: CpModel, rank: int, max_sweeps: int = 50, tol: float = 1e-6, seed: int = 0) -> CpModel:
-    """A rank-`rank` model of the model: its updates are linear images too, so one Gram pass and one apply pass."""
+    """A rank-`rank` model of the model: its updates are linear images too, so one Gram pass and one apply pass.
+
+    It starts from components chosen by pivots of their inner products, so that equal ones are not taken twice."""
     if model.rank <= rank:
         return model
     rows = settle(model.factors)
-    by = grams(wide(rows, model.rank), model.rank, ["mode"])
-    g = [by.get(n, np.zeros((model.rank, model.rank))) for n in range(model.order)]
-    energy = np.prod([np.diag(m) for m in g], axis=0)
+    by = cross_grams(rows, ["mode"], "row", "row", (model.rank, model.rank))  # BLAS partials: rank^2 numbers a task and mode
+    g = [by.get(str(n), np.zeros((model.rank, model.rank))) for n in range(model.order)]
+    rest, first = hadamard(g), []  # components by what the ones before leave of them: no two of a kind
+    for _ in range(rank):
+        i = int(np.argmax(np.diag(rest)))
+        first.append(i)
+        if rest[i, i] > 0:
+            rest = rest - np.outer(rest[:, i], rest[i]) / rest[i, i]
     rng = np.random.Generator(np.random.PCG64(seed))
     x = []
     for _ in range(model.order):
         start = np.zeros((model.rank, rank))
-        start[np.argsort(-energy, kind="stable")[:rank], np.arange(rank)] = 1
+        start[first, np.arange(rank)] = 1
         x.append(start + 1e-3 * rng.standard_normal(start.shape))
     target, last = float(hadamard(g).sum()), np.inf
     for _ in range(max_sweeps):
@@ -109,6 +116,6 @@ def complex_query(left: CooTensor, right: CooTensor, dim: CooTensor, on: Sequenc
             models["dim"] = cp_als(dim, rank, **als)
         p = normalize(factor_join(models["left"], models["dim"], left, dim, on, "compress", rank))
         q = normalize(factor_join(models["right"], models["dim"], right, dim, on, "compress", rank))
-        side = chooser if chooser in ("left", "right") else choose_common(left, right, p, q, "density")[0]
+        side = chooser if chooser in ("left", "right") else choose_common(join(left, dim, on), join(right, dim, on), p, q, chooser)[0]
         return merged(p, q, side, max_sweeps=max_sweeps, tol=tol)[0]
     raise ValueError(f"unknown plan {plan}")

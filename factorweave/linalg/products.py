@@ -108,11 +108,13 @@ def cross_grams(rows: DataFrame, by: Sequence[str], left: str, right: str, ranks
             if not b.num_rows:
                 continue
             x, y = row_arrays(b["l_"].combine_chunks(), ranks[0]), row_arrays(b["r_"].combine_chunks(), ranks[1])
-            keys = list(zip(*(b[c].to_pylist() for c in by)))
-            where: dict = {}
-            for i, k in enumerate(keys):
-                where.setdefault(k, []).append(i)
-            for k, i in where.items():
+            code = np.zeros(b.num_rows, np.int64)
+            for c in by:
+                e = b[c].combine_chunks().dictionary_encode()
+                code = code * len(e.dictionary) + e.indices.to_numpy()
+            for n in np.unique(code):
+                i = np.flatnonzero(code == n)
+                k = tuple(b[c][int(i[0])].as_py() for c in by)
                 acc[k] = acc.get(k, 0) + x[i].T @ y[i]
         if acc:
             out = [(*k, p, float(v)) for k, g in acc.items() for p, v in enumerate(g.ravel())]
@@ -154,6 +156,24 @@ def predicted(coords: DataFrame, factors: DataFrame, weights: np.ndarray, order:
     return out.select(*coords.columns, total.alias(name))
 
 
+def recompose(factors: DataFrame, weights: np.ndarray, sizes: Sequence[int], min_value: float = 0.0, most: int = 10**8, name: str = "x") -> DataFrame:
+    """All cells (i0.., x) of a model over the box 0 <= i_n < sizes[n] whose absolute value is at least min_value; boxes of over `most` cells raise."""
+    total = 1
+    for s in sizes:
+        total *= int(s)
+    if total > most:
+        raise ValueError(f"{total} cells: a box of at most {most} can be recomposed")
+    coords, step = factors.sparkSession.range(total), 1
+    for n in reversed(range(len(sizes))):
+        coords, step = coords.withColumn(f"i{n}", F.pmod(F.floor(F.col("id") / step), F.lit(int(sizes[n]))).cast("long")), step * int(sizes[n])
+    return predicted(coords.drop("id").select(*(f"i{n}" for n in range(len(sizes)))), factors, weights, len(sizes), name).filter(F.abs(name) >= min_value)
+
+
+def top_cells(factors: DataFrame, weights: np.ndarray, sizes: Sequence[int], k: int) -> DataFrame:
+    """The k cells of the box with the largest values, ties by coordinates."""
+    return recompose(factors, weights, sizes).orderBy(F.desc("x"), *(f"i{n}" for n in range(len(sizes)))).limit(k)
+
+
 def inner(cells: DataFrame, factors: DataFrame, weights: np.ndarray, order: int) -> float:
     """<tensor, model> over the non-zeros."""
     row = predicted(cells, factors, weights, order).agg(F.sum(F.col("v") * F.col("x"))).first()

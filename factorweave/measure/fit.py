@@ -30,6 +30,28 @@ def relative_drop(reference: float, value: float) -> float:
     return (reference - value) / reference
 
 
+def time_ratio(runs: DataFrame, by: list[str], of: str = "factor_first", to: str = "merge_first") -> DataFrame:
+    """runs: plan, seconds. Seconds of one plan over those of another; smaller is better."""
+    mean = lambda plan: F.avg(F.when(F.col("plan") == plan, F.col("seconds")))
+    return runs.groupBy(*by).agg(F.try_divide(mean(of), mean(to)).alias("time_ratio"))
+
+
+def balance(left: CooTensor, right: CooTensor) -> float:
+    """Non-zeros of left over those of right."""
+    n = right.stats()[0]
+    return left.stats()[0] / n if n else float("inf")
+
+
+def plan_counters(plan: str, order: int, blocks: int | None = None, nnz: tuple[int, int, int] = (0, 0, 0), sweeps: int = 1) -> dict[str, int]:
+    """Machine-independent work of a union plan. nnz: cells of left, right and the union; blocks: non-empty blocks of the grid.
+
+    decompositions: intermediate models; cells: non-zeros scanned by all updates; updates: mode updates
+    that need a job; rounds: trips of r x r matrices to the driver."""
+    made = {"factor_first": 2, "merge_first": 1, "grid_blocks": 2 * (2**order - 1) + 1 if blocks is None else blocks}[plan]
+    scanned = nnz[2] if plan == "merge_first" else nnz[0] + nnz[1]
+    return {"decompositions": made, "cells": scanned * order * sweeps, "updates": order * sweeps, "rounds": order * sweeps + (plan != "merge_first")}
+
+
 def success_rate(runs: DataFrame, by: list[str]) -> DataFrame:
     """runs: fit_left, fit_right, choice. Share of runs whose choice has the better fit; equal fits count."""
     right = F.when(F.col("choice") == "left", F.col("fit_left") >= F.col("fit_right")).otherwise(F.col("fit_right") >= F.col("fit_left"))

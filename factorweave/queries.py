@@ -13,12 +13,13 @@ from .combine import baselines, blocks, factor_first, selection
 from .decompose.als import cp_als, cp_als_batched
 from .io.session import settle, table
 from .joinpush.factor_join import complex_query, composed, join_first
-from .linalg.products import gram_rows, mttkrp, predicted
+from .linalg.products import gram_rows, mttkrp, predicted, top_cells
 from .measure.fit import fit, mode_grams, success_rate
 from .model.domain import encode
 from .model.factors import CpModel, hash_model, hashed, normalize, wide
 from .model.tensor import CooTensor, density
 from .relational import ops
+from .workloads import experiments
 from .workloads import oracles as O
 from .workloads.fixtures import overlapping_pair, ranked_events, settled, tensor, words
 
@@ -464,3 +465,40 @@ def _(s, d):
     a, b = pair(s, d, "C6")
     m = factor_first.factor_first(a, b, 10, als_sweeps=4, als_tol=0, max_sweeps=20)
     return one_row(s, fit=fit(ops.union(a, b), m), sweeps=m.sweeps)
+
+
+# ---- rank above one, and the experiments --------------------------------------------------------
+
+
+def _rank2_sql() -> str:
+    ctes, f = O.als2("t", 3)
+    value = " + ".join("*".join(f"a{n}.f{k}" for n in range(3)) for k in range(2))
+    joins = " ".join(f"JOIN {f[n]} a{n} ON i{n} = a{n}.idx" for n in range(3))
+    return O.with_([("t", O.CELLS["T6"]), *ctes], f"SELECT i0, i1, i2, round({value}, 6) AS x FROM t {joins}")
+
+
+@query("cp_als_rank2", _rank2_sql())
+def _(s, d):
+    """Model values at the cells after one sweep at rank 2."""
+    t = tensor(s, d, "T6")
+    t = t.with_cells(settle(t.cells))
+    m = cp_als(t, 2, max_sweeps=1, tol=0)
+    return rounded(predicted(t.cells.select("i0", "i1", "i2"), m.factors, m.weights, 3))
+
+
+@query("top_cells_r2")
+def _(s, d):
+    """The 50 largest cells of a model of the whole T6 over its box."""
+    t = tensor(s, d, "T6")
+    t = t.with_cells(settle(t.cells))
+    m = cp_als(t, 2, max_sweeps=3, tol=0)
+    return top_cells(m.factors, m.weights, t.cells.agg(*(F.max(f"i{n}") + 1 for n in range(3))).first(), 50)
+
+
+#: workloads at one setting each; experiments holds the full grids
+query("w1_union_plans")(lambda s, d: experiments.union_plans(s, d, ("T6",), (0.2,), sweeps=3))
+query("w2_measures")(lambda s, d: experiments.measures(s, d, ("T6",), (0.2,), sweeps=3))
+query("w3_balance")(lambda s, d: experiments.balance(s, (1.0, 4.0), (0,), (300, 300, 10), sweeps=2))
+query("w3_overlap")(lambda s, d: experiments.overlap(s, (0.04, 0.36), (0,), (300, 300, 10), sweeps=2))
+query("w4_join_plans")(lambda s, d: experiments.join_plans(s, d, rank=4, sweeps=2))
+query("w5_reuse")(lambda s, d: experiments.reuse(s, d, rank=4, sweeps=2))

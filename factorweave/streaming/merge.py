@@ -20,8 +20,8 @@ class StreamingUnion:
         self.catalog, self.name, self.modes, self.rank, self.side, self.als = Catalog(spark, root), name, modes, rank, side, als
 
     def current(self):
-        keys = [r.fingerprint for r in self.catalog.list().filter(F.col("fingerprint").startswith(f"{self.name}@")).select("fingerprint").collect()]
-        last = max((int(k.rpartition("@")[2]) for k in keys), default=None)
+        mine = self.catalog.list().filter(F.col("fingerprint").startswith(f"{self.name}@"))
+        last = mine.agg(F.max(F.substring_index("fingerprint", "@", -1).cast("long"))).first()[0]
         return (last, None if last is None else self.catalog.get(f"{self.name}@{last}"))
 
     def process(self, batch: DataFrame, batch_id: int) -> None:

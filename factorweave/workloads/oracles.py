@@ -47,6 +47,21 @@ def with_(ctes: list[tuple[str, str]], final: str) -> str:
     return "WITH " + ",\n".join(f"{n} AS MATERIALIZED ({q})" for n, q in ctes) + "\n" + final
 
 
+def als2(cells: str, order: int) -> tuple[list[tuple[str, str]], list[str]]:
+    """One sweep at rank 2, the 2 x 2 systems solved in closed form; (CTEs, names of the factors (idx, f0, f1))."""
+    names = [f"h{m}" for m in range(order)]
+    ctes = [(names[m], hashed_rows(cells, m, 2)) for m in range(1, order)]
+    for n in range(order):
+        rest = [m for m in range(order) if m != n]
+        joins = " ".join(f"JOIN {names[m]} b{m} ON i{m} = b{m}.idx" for m in rest)
+        sums = ", ".join(f"sum(v * {' * '.join(f'b{m}.f{k}' for m in rest)}) AS p{k}" for k in range(2))
+        w = ", ".join(" * ".join(f"(SELECT sum({x} * {y}) FROM {names[m]})" for m in rest) + f" AS {c}" for c, x, y in (("a", "f0", "f0"), ("b", "f0", "f1"), ("c", "f1", "f1")))
+        ctes += [(f"n{n}", f"SELECT i{n} AS idx, {sums} FROM {cells} {joins} GROUP BY i{n}"), (f"w{n}", f"SELECT {w}")]
+        names[n] = f"f{n}"
+        ctes.append((names[n], f"SELECT idx, (p0 * c - p1 * b) / (a * c - b * b) AS f0, (p1 * a - p0 * b) / (a * c - b * b) AS f1 FROM n{n}, w{n}"))
+    return ctes, names
+
+
 def als1(cells: str, order: int, sweeps: int, tag: str, denominators: bool = True) -> tuple[list[tuple[str, str]], list[str]]:
     """Rank-1 updates, one CTE each; (CTEs, names of the last factors (idx, f))."""
     ctes, names = [], [""] * order

@@ -185,3 +185,47 @@ def test_split_permutation_and_random_pair(spark):
     assert a.cells.count() > 2 * b.cells.count()
     t = ops.intersect(a, b)
     assert t.with_cells(settle(t.cells)).cells.count() > 0
+
+
+def test_recompose_and_top_cells(spark):
+    import numpy as np
+    import pytest
+
+    from factorweave.linalg.products import recompose, top_cells
+    from factorweave.model.factors import hash_model
+
+    m = hash_model([spark.range(n).withColumnRenamed("id", "idx") for n in (4, 3, 2)], 3)
+    f = {(r.mode, r.idx): np.array(r.row) for r in m.factors.collect()}
+    dense = np.array([[[(f[0, i] * f[1, j] * f[2, k]).sum() for k in range(2)] for j in range(3)] for i in range(4)])
+    got = recompose(m.factors, m.weights, (4, 3, 2)).collect()
+    assert len(got) == 24 and all(abs(r.x - dense[r.i0, r.i1, r.i2]) < 1e-12 for r in got)
+    assert [round(r.x, 9) for r in top_cells(m.factors, m.weights, (4, 3, 2), 3).collect()] == sorted(dense.ravel().round(9), reverse=True)[:3]
+    with pytest.raises(ValueError):
+        recompose(m.factors, m.weights, (10**5, 10**5, 1))
+
+
+def test_ratio_balance_and_counters(spark):
+    from factorweave.measure.fit import balance, plan_counters, time_ratio
+    from factorweave.model.tensor import CooTensor
+
+    runs = spark.createDataFrame([("T", "factor_first", 1.0), ("T", "merge_first", 4.0), ("U", "merge_first", 1.0)], "tensor string, plan string, seconds double")
+    assert {r.tensor: r.time_ratio for r in time_ratio(runs, ["tensor"]).collect()} == {"T": 0.25, "U": None}
+    cells = spark.createDataFrame([(0, 0, 1.0), (1, 1, 1.0), (1, 0, 1.0)], "i0 long, i1 long, v double")
+    assert balance(CooTensor(cells, ("a", "b")), CooTensor(cells.filter("i0 = 0"), ("a", "b"))) == 3
+    assert plan_counters("grid_blocks", 3)["decompositions"] == 15 and plan_counters("grid_blocks", 4)["decompositions"] == 31
+    assert plan_counters("factor_first", 3, nnz=(5, 6, 9), sweeps=2)["cells"] == 66 and plan_counters("merge_first", 3, nnz=(5, 6, 9))["cells"] == 27
+
+
+def test_compression_is_a_model_of_the_product(spark):
+    """compress at the product's own rank or above changes nothing; below it, the fit to the product is close for a product of low rank."""
+    import numpy as np
+
+    from factorweave.joinpush.factor_join import compressed
+    from factorweave.model.factors import CpModel, hash_model
+
+    m = hash_model([spark.range(n).withColumnRenamed("id", "idx") for n in (6, 5, 4)], 2)
+    assert compressed(m, 2) is m
+    doubled = CpModel(m.factors.selectExpr("mode", "idx", "concat(row, row) AS row"), np.ones(4), 3)  # rank 2 with every component twice
+    small = compressed(doubled, 2, max_sweeps=200, tol=0)
+    dense = lambda x: np.einsum("ir,jr,kr->ijk", *(np.array([r.row for r in x.of_mode(n).orderBy("idx").collect()]) for n in range(3)))
+    assert np.linalg.norm(dense(small) - dense(doubled)) < 0.05 * np.linalg.norm(dense(doubled))
