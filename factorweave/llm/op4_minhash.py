@@ -34,9 +34,9 @@ CHUNK = 1 << 19
 #: pairs of one leader that meet in a task
 PAIRS = 500
 #: members of a bucket that meet as many others in one task of the finish
-TILE = 512
+TILE = 256
 #: columns of a tile's matrix of items at a time
-COLUMNS = 1 << 14
+COLUMNS = 1 << 11
 #: members up to which a tile's pairs are aligned without counting common items first
 FEW = 6
 NODES = "doc_id long, h1 long, h2 long, n int, sketch array<long>"
