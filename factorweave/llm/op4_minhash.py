@@ -30,7 +30,7 @@ from .common import MIX_1, STEP, U, components, mix, read, settle, text_buffers,
 from .windows import chained
 
 #: bytes of text hashed at a time
-CHUNK = 1 << 19
+CHUNK = 1 << 18
 #: pairs of one leader that meet in a task
 PAIRS = 500
 #: members of a bucket that meet as many others in one task of the finish
@@ -269,12 +269,12 @@ def tile_tasks(threshold: float):
 
         for batch in batches:
             links = []
-            columns = [batch[c].to_pylist() for c in ("key", "p", "q", "node", "root", "tile", "items")]
-            for key, p, q, *row in zip(*columns):
+            columns = [batch[c].to_pylist() for c in ("key", "p", "q", "node", "root", "tile")]
+            for i, (key, p, q, *row) in enumerate(zip(*columns)):
                 if (key, p, q) != now:
                     links += told()
                     now, held = (key, p, q), []
-                held.append(row)
+                held.append([*row, batch["items"][i].as_py()])
             yield batch_of(links)
         yield batch_of(told())
 
