@@ -15,6 +15,7 @@ from __future__ import annotations
 import sys
 import types
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import read, settle, shuffle_width, text_buffers, words_of
+from .common import U, read, settle, shuffle_width, text_buffers, words_of
 
 BINS = "level int, grp long, done boolean, waiting boolean, used int, sequence_id long, items array<struct<doc_id:long,piece:int,start:long,length:int,ids_crc32:long>>"
 #: bytes of text tokenised at a time
@@ -42,7 +43,7 @@ class WordIds:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[bytes, bytes] = {}  # a word -> its ids, four bytes each
+        self.forget()
         ids = lambda x: self.tokenizer.encode(x, add_special_tokens=False).ids
         for gap in (" ", "  ", "\n", "\t", "\r\n", "\x0b", "\x0c"):
             if ids(f"{gap}Ab{gap}9c,{gap}") != ids("Ab") + ids("9c,"):
@@ -56,30 +57,64 @@ class WordIds:
             store.__dict__[path] = cls(path)
         return store.__dict__[path]
 
+    def forget(self) -> None:
+        """Known words as flat arrays: sorted hashes, each one's word number, and bytes and ids by number."""
+        self.hashes, self.number = np.zeros(0, U), np.zeros(0, np.int64)
+        self.byte_at, self.id_at = np.zeros(1, np.int64), np.zeros(1, np.int64)
+        self.bytes, self.ids = np.zeros(0, np.uint8), np.zeros(0, np.uint32)
+
+    def learn(self, hashes: np.ndarray, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
+        """Tokenises new words of distinct, sorted hashes and keeps their bytes and ids."""
+        encode = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
+        data, spans, ids, sizes = raw.tobytes(), list(zip(starts.tolist(), ends.tolist())), array("I"), []
+        for i in range(0, len(spans), 5_000):
+            for e in encode([data[s:e].decode() for s, e in spans[i : i + 5_000]], add_special_tokens=False):
+                ids.extend(own := e.ids)
+                sizes.append(len(own))
+        at = np.searchsorted(self.hashes, hashes)
+        self.number = np.insert(self.number, at, len(self.number) + np.arange(len(hashes)))
+        self.hashes = np.insert(self.hashes, at, hashes)
+        self.bytes = np.concatenate([self.bytes, raw[spread(starts, ends - starts)]])
+        self.ids = np.concatenate([self.ids, np.array(ids, np.uint32)])
+        self.byte_at = np.concatenate([self.byte_at, self.byte_at[-1] + np.cumsum(ends - starts)])
+        self.id_at = np.concatenate([self.id_at, self.id_at[-1] + np.cumsum(sizes)])
+
+    def numbers(self, hashes: np.ndarray) -> np.ndarray:
+        """Numbers of known words, -1 for others."""
+        if not len(self.hashes):
+            return np.full(len(hashes), -1)
+        at = np.minimum(np.searchsorted(self.hashes, hashes), len(self.hashes) - 1)
+        return np.where(self.hashes[at] == hashes, self.number[at], -1)
+
+    def unlike(self, number: np.ndarray, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> bool:
+        """Whether the bytes of any word differ from those of its number."""
+        size = ends - starts
+        if (self.byte_at[number + 1] - self.byte_at[number] != size).any():
+            return True
+        return bool((self.bytes[spread(self.byte_at[number], size)] != raw[spread(starts, size)]).any())
+
     def of(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids, index of each text's first id)."""
         hashes, starts, ends, bounds = words_of(raw, offsets)
-        _, at, inverse = np.unique(hashes, return_index=True, return_inverse=True)
-        data = raw.tobytes()
-        words = [data[s:e] for s, e in zip(starts[at].tolist(), ends[at].tolist())]
-        fresh = [w for w in words if w not in self.known]
-        if fresh:
-            if len(self.known) + len(fresh) > REMEMBER:
-                self.known = {}
-                fresh = words
-            for i in range(0, len(fresh), 20_000):
-                part = fresh[i : i + 20_000]
-                encode = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
-                for w, e in zip(part, encode([x.decode() for x in part], add_special_tokens=False)):
-                    self.known[w] = np.array(e.ids, np.uint32).tobytes()
-        rows = [self.known[w] for w in words]
-        sizes = np.array([len(x) // 4 for x in rows], np.int64)
-        flat = np.frombuffer(b"".join(rows), np.uint32)
-        first = np.cumsum(sizes) - sizes
-        count = sizes[inverse]
-        done = np.cumsum(count)
-        index = np.arange(done[-1] if len(done) else 0) + np.repeat(first[inverse] - (done - count), count)
-        return flat[index], np.concatenate([[0], done])[bounds]
+        distinct, at, inverse = np.unique(hashes, return_index=True, return_inverse=True)
+        starts, ends = starts[at], ends[at]
+        number = self.numbers(distinct)
+        known = number >= 0
+        if len(self.hashes) + int((~known).sum()) > REMEMBER or self.unlike(number[known], raw, starts[known], ends[known]):
+            self.forget()
+            known[:] = False
+        if not known.all():
+            self.learn(distinct[~known], raw, starts[~known], ends[~known])
+            number = self.numbers(distinct)
+        first, size = self.id_at[number], self.id_at[number + 1] - self.id_at[number]
+        count = size[inverse]
+        return self.ids[spread(first[inverse], count)], np.concatenate([[0], np.cumsum(count)])[bounds]
+
+
+def spread(first: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The indices first, first + 1, ... of runs of the given sizes, one run after the other."""
+    done = np.cumsum(size)
+    return np.arange(done[-1] if len(done) else 0) + np.repeat(first - (done - size), size)
 
 
 def best_fit(sizes: list[int], capacity: int) -> list[list[int]]:
