@@ -220,3 +220,27 @@ def test_registry_names():
 
     assert {n.split("_")[0] for n in registry.queries()} == {"pipeline", *(f"op{i}" for i in range(1, 11))}
     assert set(registry.oracle_sql()) <= set(registry.queries())
+
+
+def test_remembered_words_give_the_tokenizer_s_ids(monkeypatch):
+    """Ids by words equal those of whole texts, also when a worker forgets its words or two words share a hash."""
+    import pyarrow as pa
+
+    from factorweave.llm import op5_packing
+    from factorweave.llm.common import text_buffers
+
+    from factorweave import _tokenizer_assets
+
+    texts = ["one two three", "", "two  two\tfour, five", "été 日本語 x" * 3, None, "one " * 50]
+    for limit in (1 << 20, 3):
+        monkeypatch.setattr(op5_packing, "REMEMBER", limit)
+        words = op5_packing.WordIds(_tokenizer_assets.path("word_bpe_49k.json"))
+        for some in (texts, texts[::-1], ["six seven one"], []):
+            ids, first = words.of(*text_buffers(pa.array(some, pa.string())))
+            told = [words.tokenizer.encode(t or "", add_special_tokens=False).ids for t in some]
+            assert [ids[a:b].tolist() for a, b in zip(first[:-1], first[1:])] == told
+    words.forget()
+    words.of(*text_buffers(pa.array(["alpha beta"])))
+    words.bytes = words.bytes[::-1].copy()  # as if the known words had other bytes
+    ids, _ = words.of(*text_buffers(pa.array(["alpha beta"])))
+    assert ids.tolist() == words.tokenizer.encode("alpha beta", add_special_tokens=False).ids
