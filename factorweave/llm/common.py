@@ -15,6 +15,8 @@ IS_SPACE = np.zeros(256, bool)
 IS_SPACE[[0x20, *range(0x09, 0x0E)]] = True
 #: the same word rule for Spark's and DuckDB's regular expressions
 WORD_PATTERN = "[^\\x20\\x09-\\x0D]+"
+#: narrow rows a checkpoint file holds, and files that the smallest table has
+ROWS_A_FILE, FEWEST_FILES = 200_000, 8
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -46,9 +48,14 @@ def shared_dir(spark: SparkSession) -> str:
     return told
 
 
-def settle(df: DataFrame) -> DataFrame:
-    """Cut the lineage by a reliable checkpoint in the shared folder."""
+def settle(df: DataFrame, rows: int | None = None) -> DataFrame:
+    """Cut the lineage by a reliable checkpoint in the shared folder.
+
+    rows: about how many rows of a few numbers there are. They then go to files of `ROWS_A_FILE`, not to a file for each
+    shuffle partition: every file costs the file system a call or more, a local one even a process."""
     shared_dir(df.sparkSession)
+    if rows is not None:
+        df = df.coalesce(max(FEWEST_FILES, -(-rows // ROWS_A_FILE)))
     return df.checkpoint(eager=True)
 
 
@@ -100,7 +107,7 @@ def words_of(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return hashed, starts, ends, np.searchsorted(starts, offsets)
 
 
-def components(edges: DataFrame) -> DataFrame:
+def components(edges: DataFrame, rows: int | None = None) -> DataFrame:
     """Connected components of edges (a, b): rows (node, root) with root the smallest node, for all nodes of edges.
 
     Alternating large-star and small-star rounds: every round is aggregation and equi-joins, edges
@@ -114,10 +121,10 @@ def components(edges: DataFrame) -> DataFrame:
         large = both.join(least, "u").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u")
-        e = settle(small.filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v"))).filter("u <> v").distinct())
+        e = settle(small.filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v"))).filter("u <> v").distinct(), rows)
         now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if tuple(now) == seen:
             break
-        seen = tuple(now)
+        seen, rows = tuple(now), now[0]
     roots = e.select(F.col("u").alias("node"), F.col("v").alias("root"))
     return roots.unionByName(roots.select(F.col("root").alias("node"), "root").distinct())

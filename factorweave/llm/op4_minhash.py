@@ -175,21 +175,21 @@ def verified(pairs: DataFrame, items: DataFrame, threshold: float) -> DataFrame:
     return both.select("a", "b", "x", "y").mapInArrow(aligned(threshold), "a long, b long")
 
 
-def leader_pairs(live: DataFrame, threshold: float) -> DataFrame:
+def leader_pairs(live: DataFrame, threshold: float, rows: int) -> DataFrame:
     """Distinct pairs (a, b) of a bucket's leader with its members of like length: at most one for each entry.
 
     A leader has the smallest hash of its node, whatever the bucket, so the buckets of one family tend to share it."""
     leaders = live.groupBy("key").agg(F.min(F.struct(F.xxhash64("node", F.lit(1)).alias("o"), "node", "n")).alias("l"))
     pairs = live.join(leaders, "key").filter(F.col("node") != F.col("l.node")).filter(F.least("n", "l.n") >= threshold * F.greatest("n", "l.n") - 1e-6)
-    return settle(pairs.select(F.greatest("node", "l.node").alias("b"), F.least("node", "l.node").alias("a")).distinct())
+    return settle(pairs.select(F.greatest("node", "l.node").alias("b"), F.least("node", "l.node").alias("a")).distinct(), rows)
 
 
-def mixed(live: DataFrame, roots: DataFrame) -> DataFrame:
+def mixed(live: DataFrame, roots: DataFrame, rows: int) -> DataFrame:
     """Entries (key, node, n, root, main) of the buckets that hold several components by roots (node, root); main: in the bucket's largest component."""
     live = live.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     parts = live.groupBy("key", "root").count()
     several = parts.groupBy("key").agg(F.count("*").alias("parts"), F.max(F.struct("count", "root")).alias("top")).filter("parts > 1").select("key", F.col("top.root").alias("top"))
-    return settle(live.join(several, "key").withColumn("main", F.col("root") == F.col("top")).drop("top"))
+    return settle(live.join(several, "key").withColumn("main", F.col("root") == F.col("top")).drop("top"), rows)
 
 
 def tiled(entries: DataFrame) -> DataFrame:
@@ -303,15 +303,16 @@ def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k
     heads = known.join(equal, (known.h1 == equal.h1) & (known.h2 == equal.h2) & (known.doc_id == equal.node)).select("node", "n", "sketch")
     entries = heads.select("node", "n", F.explode("sketch").alias("key")).distinct()
     several = entries.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).filter("lo < hi").select("key")
-    live = settle(entries.join(several, "key"))
+    live = settle(entries.join(several, "key"), rows.count() * sketches)
+    rows_live = live.count()
     items = settle(docs.join(live.select("node").distinct(), F.col("doc_id") == F.col("node")).select("node", "text").mapInArrow(items_of(k), "node long, items binary"))
-    first = verified(leader_pairs(live, threshold), items, threshold)
-    roots = settle(components(copies.unionByName(first)))
-    links = settle(finished(mixed(live, roots), items, threshold))
+    first = verified(leader_pairs(live, threshold, rows_live), items, threshold)
+    roots = components(copies.unionByName(first), rows_live)
+    links = settle(finished(mixed(live, roots, rows_live), items, threshold).distinct(), rows_live)
     if not links.isEmpty():
         of = lambda name: roots.select(F.col("node").alias(name), F.col("root").alias(f"r{name}"))
         between = links.join(of("a"), "a", "left").join(of("b"), "b", "left")
-        over = components(between.select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b"))).select("node", F.col("root").alias("top"))
+        over = components(between.select(F.coalesce("ra", "a").alias("a"), F.coalesce("rb", "b").alias("b")), rows_live).select("node", F.col("root").alias("top"))
         alone = over.join(roots, "node", "left_anti").select("node", F.col("top").alias("root"))
         roots = roots.join(over.withColumnRenamed("node", "root"), "root", "left").select("node", F.coalesce("top", "root").alias("root")).unionByName(alone)
     return rows.select("doc_id").join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("class_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)))
