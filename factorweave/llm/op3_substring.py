@@ -21,7 +21,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import MIX_1, STEP, WORD_PATTERN, U, mix, read, settle, shuffle_width
@@ -170,20 +170,49 @@ def segments(pieces: DataFrame) -> DataFrame:
     return settle(out.withColumn("id", F.monotonically_increasing_id()))
 
 
-def pointers(ids: DataFrame, link: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Pointer doubling over links (id, to, offset): (rows (id, path, offset), the smallest id of each closed path).
+def doubled(state: DataFrame, *more: Column) -> DataFrame:
+    """Every pointer that isn't done moves on to where its target points. more: further columns, made of a row's own and, with a 2, of its target's."""
+    there = state.select(F.col("id").alias("key"), *(F.col(c).alias(f"{c}2") for c in state.columns if c not in ("id", "moved")))
+    step = state.withColumn("key", F.when(F.col("done"), -1 - F.col("id")).otherwise(F.col("to"))).join(there, "key", "left")
+    return step.select("id", F.coalesce("to2", "to").alias("to"), F.coalesce("done2", "done").alias("done"), *more)
 
-    A pointer that has met a path's start joins with nothing; the others meet each row once."""
+
+def pointers(ids: DataFrame, link: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+    """Pointer doubling over links (id, to, offset): (rows (id, path, offset), ids on closed paths, if any).
+
+    A pointer that has met a path's start joins with nothing; the others meet each row once. A round
+    reaches the next rows of every open path that isn't finished, so the rows left by a round that
+    finishes none lie on closed paths."""
     total = ids.count()
     small = -(-total // SEGMENTS) or 1
-    state = settle(ids.join(link, "id", "left").select("id", F.coalesce("to", "id").alias("to"), F.coalesce("offset", F.lit(0)).cast("long").alias("offset"), F.col("to").isNull().alias("done"), F.least("id", F.coalesce("to", "id")).alias("low")).coalesce(small))
-    reach = 1
-    while reach <= 2 * total and not state.filter("NOT done").isEmpty():
-        there = state.select(F.col("id").alias("key"), F.col("to").alias("to2"), F.col("offset").alias("offset2"), F.col("done").alias("done2"), F.col("low").alias("low2"))
-        step = state.withColumn("key", F.when(F.col("done"), -1 - F.col("id")).otherwise(F.col("to"))).join(there, "key", "left")
-        state = settle(step.select("id", F.coalesce("to2", "to").alias("to"), (F.col("offset") + F.coalesce("offset2", F.lit(0))).alias("offset"), F.coalesce("done2", "done").alias("done"), F.least("low", "low2").alias("low")).coalesce(small))
-        reach *= 2
-    return state.filter("done").select("id", F.col("to").alias("path"), "offset"), state.filter("NOT done AND id = low").select("id")
+    state = settle(ids.join(link, "id", "left").select("id", F.coalesce("to", "id").alias("to"), F.col("to").isNull().alias("done"), F.coalesce("offset", F.lit(0)).cast("long").alias("offset")).coalesce(small))
+    left, before = state.filter("NOT done").count(), None
+    while left and left != before:
+        state = settle(doubled(state, (F.col("offset") + F.coalesce("offset2", F.lit(0))).alias("offset")).coalesce(small))
+        left, before = state.filter("NOT done").count(), left
+    return state.filter("done").select("id", F.col("to").alias("path"), "offset"), state.filter("NOT done").select("id") if left else None
+
+
+def least_of_closed(link: DataFrame, small: int) -> DataFrame:
+    """The smallest id of each closed path, from its links (id, to).
+
+    Once no row's least id moves when its reach doubles, the least is the same all round a path."""
+    state = settle(link.select("id", "to", F.lit(False).alias("done"), F.least("id", "to").alias("low"), F.lit(True).alias("moved")).coalesce(small))
+    while not state.filter("moved").isEmpty():
+        state = settle(doubled(state, F.least("low", "low2").alias("low"), (F.col("low2") < F.col("low")).alias("moved")).coalesce(small))
+    return state.filter("id = low").select("id")
+
+
+def paths_of(ids: DataFrame, link: DataFrame) -> DataFrame:
+    """(id, path, offset): the first row of each path and the way from it. A closed path starts at its smallest row."""
+    link = settle(link)
+    alone = link.filter("id = to").select("id")  # a closed path of one row
+    found, closed = pointers(ids, link.join(alone, "id", "left_anti"))
+    if closed is None:
+        return found
+    round_, small = link.join(closed, "id", "left_semi"), -(-closed.count() // SEGMENTS)
+    more, _ = pointers(closed, round_.join(least_of_closed(round_, small), "id", "left_anti"))
+    return found.unionByName(more)
 
 
 def compacted(segs: DataFrame) -> DataFrame:
@@ -192,11 +221,8 @@ def compacted(segs: DataFrame) -> DataFrame:
     Where one segment ends and one begins at a node, they are parts of one path. A closed path starts
     at its smallest segment."""
     once = lambda c: segs.groupBy(c).agg(F.count("*").alias("c"), F.min("id").alias("id"), F.min("n").alias("n")).filter("c = 1").drop("c")
-    link = settle(once("tail").join(once("head").select(F.col("head").alias("tail"), F.col("id").alias("next")), "tail").select(F.col("next").alias("id"), F.col("id").alias("to"), F.col("n").cast("long").alias("offset")))
-    found, closed = pointers(segs.select("id"), link)
-    if not closed.isEmpty():
-        found, _ = pointers(segs.select("id"), link.join(closed, "id", "left_anti"))
-    return segs.join(found, "id")
+    link = once("tail").join(once("head").select(F.col("head").alias("tail"), F.col("id").alias("next")), "tail").select(F.col("next").alias("id"), F.col("id").alias("to"), F.col("n").cast("long").alias("offset"))
+    return segs.join(paths_of(segs.select("id"), link), "id")
 
 
 def looked_up(shape: Shape):
