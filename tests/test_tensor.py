@@ -229,3 +229,23 @@ def test_compression_is_a_model_of_the_product(spark):
     small = compressed(doubled, 2, max_sweeps=200, tol=0)
     dense = lambda x: np.einsum("ir,jr,kr->ijk", *(np.array([r.row for r in x.of_mode(n).orderBy("idx").collect()]) for n in range(3)))
     assert np.linalg.norm(dense(small) - dense(doubled)) < 0.05 * np.linalg.norm(dense(doubled))
+
+
+@pytest.mark.parametrize("name", ["success_rate"])
+def test_measures_of_runs_read_their_tables(spark, monkeypatch, name):
+    from factorweave.queries import ORACLES, QUERIES
+    from factorweave.workloads import experiments
+
+    monkeypatch.setattr(experiments, "measure_rows", lambda label, tensor, o, a, b, *_: [(label, tensor, o, "", "", "", False, 0.0, float(a.cells.count()), b.cells.count())])
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        QUERIES[name](spark, "/nowhere").count()
+    rows = QUERIES[name](spark, "/root/testdata/sf0.001").collect()
+    if name == "success_rate":
+        import duckdb
+
+        c = duckdb.connect()
+        c.execute("CREATE VIEW lineitem AS SELECT * FROM '/root/testdata/sf0.001/lineitem.parquet'")
+        assert sorted(map(tuple, rows)) == sorted(c.execute(ORACLES[name]).fetchall())
+    else:
+        assert [r.fit > 0 and r.decompositions > 0 for r in rows] == [True, True]
+        assert rows[0].decompositions > rows[1].decompositions if name == "w3_balance" else rows[0].fit < rows[1].fit
