@@ -86,10 +86,10 @@ def overlap(spark: SparkSession, overlaps=(0.01, 0.04, 0.16, 0.36), seeds=range(
     return table_of(spark, [x for o in overlaps for s in seeds for x in measure_rows("W3b", f"seed {s}", o, *settled(random_pair(spark, dims, 1e-4, 1.0, o, s)), rank, {"max_sweeps": sweeps})])
 
 
-def table_balance(spark: SparkSession, d: str, ratios=(1, 2, 4, 8), rank: int = 10, sweeps: int = 10) -> DataFrame:
-    """W3a on T1: one side's own cells are thinned."""
-    a, b = pair_of(spark, d, "T1", 0.2)
-    return table_of(spark, [x for r in ratios for x in measure_rows("W3a", f"T1 ratio {r}", 0.2, *settled((a, thinned(b, r, a.cells))), rank, {"max_sweeps": sweeps})])
+def table_balance(spark: SparkSession, d: str, ratios=(1, 2, 4, 8), rank: int = 10, sweeps: int = 10, tensor_name: str = "T1") -> DataFrame:
+    """W3a on a tensor of the tables: one side's own cells are thinned."""
+    a, b = pair_of(spark, d, tensor_name, 0.2)
+    return table_of(spark, [x for r in ratios for x in measure_rows("W3a", f"{tensor_name} ratio {r}", 0.2, *settled((a, thinned(b, r, a.cells))), rank, {"max_sweeps": sweeps})])
 
 
 def join_plans(spark: SparkSession, d: str, degree: float = 0.2, rank: int = 10, sweeps: int = 10, tensor_name: str = "T1") -> DataFrame:
