@@ -92,6 +92,11 @@ def table_balance(spark: SparkSession, d: str, ratios=(1, 2, 4, 8), rank: int =
     return table_of(spark, [x for r in ratios for x in measure_rows("W3a", f"{tensor_name} ratio {r}", 0.2, *settled((a, thinned(b, r, a.cells))), rank, {"max_sweeps": sweeps})])
 
 
+def table_overlap(spark: SparkSession, d: str, overlaps=(0.01, 0.04, 0.16, 0.36), rank: int = 10, sweeps: int = 10, tensor_name: str = "T6") -> DataFrame:
+    """W3b on a tensor of the tables: the sources share more and more indices of the first mode."""
+    return table_of(spark, [x for o in overlaps for x in measure_rows("W3b", tensor_name, o, *pair_of(spark, d, tensor_name, o), rank, {"max_sweeps": sweeps})])
+
+
 def join_plans(spark: SparkSession, d: str, degree: float = 0.2, rank: int = 10, sweeps: int = 10, tensor_name: str = "T1") -> DataFrame:
     """W4: three plans of Decompose((left union right) join words)."""
     a, b = pair_of(spark, d, tensor_name, degree)

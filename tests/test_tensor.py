@@ -231,7 +231,7 @@ def test_compression_is_a_model_of_the_product(spark):
     assert np.linalg.norm(dense(small) - dense(doubled)) < 0.05 * np.linalg.norm(dense(doubled))
 
 
-@pytest.mark.parametrize("name", ["success_rate", "w3_balance"])
+@pytest.mark.parametrize("name", ["success_rate", "w3_balance", "w3_overlap"])
 def test_measures_of_runs_read_their_tables(spark, monkeypatch, name):
     from factorweave.queries import ORACLES, QUERIES
     from factorweave.workloads import experiments
