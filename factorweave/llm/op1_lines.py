@@ -1,14 +1,14 @@
 """Line dedup by a suffix array over line identifiers, built by distributed prefix doubling.
 
 Every line that isn't blank gets an identifier (two 64-bit hashes), every document is a sequence of
-them. Doubling ranks the suffixes by their first 1, 2, 4, ... lines: a rank at twice the length
-comes from the pair of ranks at a line and at the later offset, numbered in sorted order over range
-partitions. A suffix whose rank is its own can't be part of a repeat and leaves the next rounds.
-Suffixes of one rank at depth L are an interval of the suffix array whose longest common prefix is
-at least L; doubling stops once the depth reaches the shortest run that counts, since deeper ranks
-only split intervals whose copies are deleted anyway (`depth` asks for more). In every interval the
-first position stays; later copies, not overlapping it, are deleted, and deleted windows merge to
-the maximal repeated runs.
+them. Suffixes whose first line occurs nowhere else share nothing; the others are ranked by their
+first 1, 2, 4, ... lines until every rank is a suffix's own. A rank is the number of suffixes before
+its group, so ranks of all rounds compare: a suffix that got its own leaves the next rounds, and the
+last ranks are the places in the suffix array. Lines without a copy, and the ends of documents, sort
+last and by where they are. From the ranks of all rounds follows how many lines a suffix has in
+common with the one before it in the array (LCP). Places where that falls below a length bound the
+LCP intervals of that length; in every interval the first position of the corpus stays, later
+copies, not overlapping it, are deleted, and deleted windows merge to the maximal repeated runs.
 """
 
 from __future__ import annotations
@@ -16,11 +16,14 @@ from __future__ import annotations
 from collections.abc import Iterator, Sequence
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import WORD_PATTERN, read, settle, word_count
 
+PLACE = ["doc_id", "th", "q"]
+#: neighbours in the suffix array that one window runs over; the driver holds a number for each
+CHUNK = 1 << 12
 SCHEMA = "doc_id long, n_lines long, n_removed long, kept string"
 
 
@@ -32,46 +35,119 @@ def line_table(docs: DataFrame, min_words: int) -> DataFrame:
     return rows.select("doc_id", "th", "q", F.col("l.i").alias("i"), F.xxhash64("l.x").alias("k1"), F.xxhash64(F.lit(17), "l.x").alias("k2"), (word_count(F.col("l.x")) >= min_words).alias("alone"))
 
 
-def ranked(suffixes: DataFrame, keys: list[str]) -> DataFrame:
-    """Ranks of the keys that occur at several positions, with the first of them; ranks sort as the keys do."""
-    place = F.struct("doc_id", "th", "q")
-    groups = suffixes.groupBy(*keys).agg(F.min(place).alias("first"), F.max(place).alias("final")).filter("first < final").drop("final")
-    return settle(groups.repartitionByRange(*keys).sortWithinPartitions(*keys).withColumn("rank", F.monotonically_increasing_id()))
-
-
-def refined(suffixes: DataFrame, step: int) -> DataFrame:
-    """One doubling: pair each suffix's rank with the one `step` lines later; suffixes without are unique."""
-    later = suffixes.select("doc_id", "th", (F.col("q") - step).alias("q"), F.col("rank").alias("next"))
-    pairs = suffixes.select("doc_id", "th", "q", F.col("rank").alias("head")).join(later, ["doc_id", "th", "q"])
-    return tied(pairs, ["head", "next"])
-
-
-def tied(suffixes: DataFrame, keys: list[str]) -> DataFrame:
-    groups = ranked(suffixes, keys)
-    return settle(suffixes.join(groups, keys).drop(*keys))
-
-
-def later_copies(suffixes: DataFrame, depth: int) -> DataFrame:
-    """Lines (doc_id, th, q) covered by copies that start after the first one ends."""
-    apart = (F.col("doc_id") != F.col("first.doc_id")) | (F.col("th") != F.col("first.th")) | (F.col("q") >= F.col("first.q") + depth)
-    return suffixes.filter(apart).select("doc_id", "th", F.explode(F.sequence(F.col("q"), F.col("q") + depth - 1)).alias("q"))
-
-
-def suffix_ranks(df: DataFrame, depth: int, doc_id: str = "doc_id", text: str = "text") -> list[tuple[int, DataFrame]]:
-    """Intervals of the suffix array by depth: (depth, (doc_id, th, q, first, rank) of suffixes that share so many lines with another)."""
-    docs = df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).filter("doc_id IS NOT NULL AND text IS NOT NULL").withColumn("th", F.xxhash64("text"))
-    lines = line_table(docs, 0).select("doc_id", "th", "q", "k1", "k2").distinct()
-    return doubled(tied(lines, ["k1", "k2"]), depth)
-
-
-def doubled(suffixes: DataFrame, depth: int) -> list[tuple[int, DataFrame]]:
-    out, at = [(1, suffixes)], 1
-    while at < depth:
-        step = min(at, depth - at)
-        suffixes = refined(suffixes.select("doc_id", "th", "q", "rank"), step)
-        at += step
-        out.append((at, suffixes))
-    return out
+def numbered(df: DataFrame, keys: list[str], rows: int) -> DataFrame:
+    """df with `at`, each row's number in the order of the keys: counted by range partition, a number for each on the driver."""
+    df = settle(df.repartitionByRange(*keys).sortWithinPartitions(*keys).withColumn("at", F.monotonically_increasing_id()), rows)
+    before, shifts = 0, []
+    for part, n in sorted(df.groupBy(F.shiftright("at", 33).alias("part")).count().collect()):
+        shifts.append((part, before - (part << 33)))
+        before += n
+    told = df.sparkSession.createDataFrame(shifts, "part long, shift long")
+    return df.withColumn("part", F.shiftright("at", 33)).join(F.broadcast(told), "part").withColumn("at", F.col("at") + F.col("shift")).drop("part", "shift")
+
+
+def shared_lines(lines: DataFrame) -> DataFrame:
+    """Lines that occur at several positions."""
+    place = F.struct(*PLACE)
+    groups = lines.groupBy("k1", "k2").agg(F.min(place).alias("first"), F.max(place).alias("final")).filter("first < final")
+    return settle(lines.join(groups.select("k1", "k2"), ["k1", "k2"]))
+
+
+def by_line(shared: DataFrame, rows: int) -> DataFrame:
+    """(doc_id, th, q, rank, tied): ranks by one line."""
+    order = numbered(shared.select(*PLACE, "k1", "k2"), ["k1", "k2", *PLACE], rows)
+    heads = order.groupBy("k1", "k2").agg(F.min("at").alias("rank"))
+    return settle(order.join(heads, ["k1", "k2"]).select(*PLACE, "rank", F.lit(True).alias("tied")), rows)
+
+
+def refined(tied: DataFrame, known: DataFrame, step: int, rows: int, last: int) -> DataFrame:
+    """One doubling: the groups of `tied` split by the rank `step` lines later. Suffixes without one get a rank of their own, after the rest.
+
+    known: the present ranks of all suffixes; last: a number above all ranks."""
+    later = known.select("doc_id", "th", (F.col("q") - step).alias("q"), F.col("rank").alias("next"))
+    pairs = tied.select(*PLACE, "rank").join(later, PLACE, "left").withColumn("next", F.coalesce("next", F.lit(last).cast("long")))
+    order = numbered(pairs, ["rank", "next", *PLACE], rows).withColumn("own", F.when(F.col("next") == last, F.col("at")).otherwise(-1))
+    groups = order.groupBy("rank", "next", "own").agg(F.min("at").alias("low"), F.count("*").alias("n"))
+    bases = groups.groupBy("rank").agg(F.min("low").alias("base"))
+    told = groups.join(bases, "rank").select("rank", "next", "own", (F.col("rank") + F.col("low") - F.col("base")).alias("to"), (F.col("n") > 1).alias("tied"))
+    return settle(order.join(told, ["rank", "next", "own"]).select(*PLACE, F.col("to").alias("rank"), "tied"), rows)
+
+
+def doubled(shared: DataFrame, rows: int, depth: int | None = None) -> tuple[list[tuple[int, DataFrame]], DataFrame]:
+    """Suffixes (doc_id, th, q, rank) by depth that share their first 1, 2, 4, ... lines with another, and the last rank of every suffix.
+
+    Goes on until all ranks differ, or to `depth`."""
+    order, at, left, levels = by_line(shared, rows), 1, [], []
+    while True:
+        tied = order.filter("tied").select(*PLACE, "rank")
+        n = tied.count()
+        levels.append((at, tied))
+        known = tied
+        for x in left:
+            known = known.unionByName(x)
+        if not n or (depth is not None and at >= depth):
+            return levels, known
+        order = refined(tied, known, at, n, rows)
+        left.append(order.filter("NOT tied").select(*PLACE, "rank"))
+        at *= 2
+
+
+def suffix_ranks(df: DataFrame, depth: int | None = None, doc_id: str = "doc_id", text: str = "text") -> list[tuple[int, DataFrame]]:
+    """Groups of suffixes by depth: (depth, (doc_id, th, q, rank) of those that share so many lines with another). Depths are powers of 2."""
+    shared = shared_lines(line_table(cleaned(df, doc_id, text).filter("doc_id IS NOT NULL AND text IS NOT NULL"), 0).select(*PLACE, "k1", "k2").distinct())
+    return doubled(shared, shared.count(), depth)[0]
+
+
+def suffix_array(shared: DataFrame, rows: int) -> DataFrame:
+    """(doc_id, th, q, rank, lcp): rank is the place in the suffix array, lcp the number of lines in common with the suffix before it.
+
+    A suffix and the one before it are in one group up to the last round in which its rank wasn't its final one; from there
+    the ranks of the rounds before that, taken at the end of what is known to be common, tell the rest by halves."""
+    levels, order = doubled(shared, rows)
+    path = order.select(*PLACE, F.lit(-1).alias("k"), "rank")
+    for k, (_, tied) in enumerate(levels):
+        path = path.unionByName(tied.select(*PLACE, F.lit(k).alias("k"), "rank"))
+    ends = path.groupBy(*PLACE).agg(F.max("rank").alias("rank"), F.collect_list(F.struct("k", F.col("rank").alias("r"))).alias("path"))
+    top = F.array_max(F.transform(F.filter("path", lambda x: x["r"] < F.col("rank")), lambda x: x["k"]))
+    ends = settle(ends.select(*PLACE, "rank", F.coalesce(top, F.lit(-1)).alias("top")), rows)
+    before = ends.select(F.col("doc_id").alias("doc_id2"), F.col("th").alias("th2"), F.col("q").alias("q2"), (F.col("rank") + 1).alias("rank"))
+    deep = settle(ends.filter("top > 0").join(before, "rank").withColumn("lcp", F.pow(F.lit(2), "top").cast("int")), rows)
+    out = deep.limit(0)
+    for k in reversed(range(len(levels) - 1)):
+        tied = levels[k][1]
+        out = out.unionByName(deep.filter(F.col("top") == k + 1))
+        for n in ("", "2"):
+            at = tied.select(F.col("doc_id").alias(f"doc_id{n}"), F.col("th").alias(f"th{n}"), F.col("q").alias(f"end{n}"), F.col("rank").alias(f"r{n or 1}"))
+            out = out.withColumn(f"end{n}", F.col(f"q{n}") + F.col("lcp")).join(at, [f"doc_id{n}", f"th{n}", f"end{n}"], "left")
+        out = out.withColumn("lcp", F.col("lcp") + F.when(F.col("r1") == F.col("r2"), 1 << k).otherwise(0)).select(*deep.columns)
+    flat = ends.filter("top < 1").select(*PLACE, "rank", (F.col("top") + 1).alias("lcp"))
+    return settle(out.select(*PLACE, "rank", "lcp").unionByName(flat), rows)
+
+
+def intervals(array: DataFrame, lengths: Sequence[int]) -> DataFrame:
+    """`array` with interval_<length>: the first rank of the LCP interval of that length. The last head of each chunk is carried to the next ones."""
+    head = {m: F.when(F.col("lcp") < m, F.col("rank")) for m in lengths}
+    array = array.withColumn("chunk", F.floor(F.col("rank") / CHUNK))
+    carried, held = [], [0] * len(lengths)
+    for chunk, *last in sorted(tuple(r) for r in array.groupBy("chunk").agg(*(F.coalesce(F.max(head[m]), F.lit(-1)) for m in lengths)).collect()):
+        carried.append((chunk, *held))
+        held = [max(x) for x in zip(held, last)]
+    told = array.sparkSession.createDataFrame(carried, ", ".join(["chunk long", *(f"held_{m} long" for m in lengths)]))
+    run = Window.partitionBy("chunk").orderBy("rank")
+    return array.join(F.broadcast(told), "chunk").select(*PLACE, *(F.coalesce(F.max(head[m]).over(run), F.col(f"held_{m}")).alias(f"interval_{m}") for m in lengths))
+
+
+def later_copies(array: DataFrame, length: int) -> DataFrame:
+    """Lines (doc_id, th, q) covered by copies that start after the first one of their interval ends."""
+    array = array.select(*PLACE, F.col(f"interval_{length}").alias("interval"))
+    place = F.struct(*PLACE)
+    firsts = array.groupBy("interval").agg(F.min(place).alias("first"), F.max(place).alias("final")).filter("first < final").drop("final")
+    apart = (F.col("doc_id") != F.col("first.doc_id")) | (F.col("th") != F.col("first.th")) | (F.col("q") >= F.col("first.q") + length)
+    return array.join(firsts, "interval").filter(apart).select("doc_id", "th", F.explode(F.sequence(F.col("q"), F.col("q") + length - 1)).alias("q"))
+
+
+def cleaned(df: DataFrame, doc_id: str, text: str, *more: Column) -> DataFrame:
+    return df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"), *more).withColumn("th", F.xxhash64("text"))
 
 
 def without(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -87,7 +163,7 @@ def without(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.record_batch([batch["doc_id"], pa.array(total, pa.int64()), pa.array(gone, pa.int64()), pa.array(kept, pa.string()), *(batch[c] for c in more)], ["doc_id", "n_lines", "n_removed", "kept", *more])
 
 
-def line_dedup(df: DataFrame, min_lines: int = 2, min_words: int = 10, depth: int | None = None, doc_id: str = "doc_id", text: str = "text", keep: Sequence[str] = ()) -> DataFrame:
+def line_dedup(df: DataFrame, min_lines: int = 2, min_words: int = 10, doc_id: str = "doc_id", text: str = "text", keep: Sequence[str] = ()) -> DataFrame:
     """Delete later copies of repeated runs of lines.
 
     A run counts if it has `min_lines` lines, blank ones left out, or one line of `min_words` words.
@@ -97,14 +173,12 @@ def line_dedup(df: DataFrame, min_lines: int = 2, min_words: int = 10, depth: in
     text are one document. Other columns are left behind, but for those in `keep`, which come along as
     keep_0, keep_1 and so on. An empty table gives no rows.
     """
-    docs = df.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"), *(F.col(c).alias(f"keep_{i}") for i, c in enumerate(keep))).withColumn("th", F.xxhash64("text"))
-    lines = line_table(docs.select("doc_id", "text", "th").filter("doc_id IS NOT NULL AND text IS NOT NULL"), min_words).distinct()
-    first = tied(lines, ["k1", "k2"])
-    dead = later_copies(first.filter("alone"), 1)
-    for at, suffixes in doubled(first, max(min_lines, depth or 0)):
-        if at == min_lines:
-            dead = dead.unionByName(later_copies(suffixes, at))
-    named = dead.distinct().join(first.select("doc_id", "th", "q", "i"), ["doc_id", "th", "q"])
+    docs = cleaned(df, doc_id, text, *(F.col(c).alias(f"keep_{i}") for i, c in enumerate(keep)))
+    shared = shared_lines(line_table(docs.select("doc_id", "text", "th").filter("doc_id IS NOT NULL AND text IS NOT NULL"), min_words).distinct())
+    rows = shared.count()
+    array = settle(intervals(suffix_array(shared, rows), sorted({1, min_lines})), rows)
+    dead = later_copies(array, min_lines).withColumn("run", F.lit(True)).unionByName(later_copies(array, 1).withColumn("run", F.lit(min_lines == 1)))
+    named = dead.groupBy(*PLACE).agg(F.max("run").alias("run")).join(shared.select(*PLACE, "i", "alone"), PLACE).filter("run OR alone")
     told = named.groupBy("doc_id", "th").agg(F.collect_list("i").alias("dead"))
     more = [f"keep_{i}" for i in range(len(keep))]
     schema = ", ".join([SCHEMA, *(f"{c} {kind}" for c, kind in docs.select(*more).dtypes)]) if more else SCHEMA
