@@ -37,6 +37,8 @@ PAIRS = 500
 TILE = 256
 #: columns of a tile's matrix of items at a time
 COLUMNS = 1 << 11
+#: entries a node's items count for when their checkpoint is laid out
+WIDE = 4
 #: members up to which a tile's pairs are aligned without counting common items first
 FEW = 6
 NODES = "doc_id long, h1 long, h2 long, n int, sketch array<long>"
@@ -305,7 +307,7 @@ def near_duplicates(df: DataFrame, doc_id: str = "doc_id", text: str = "text", k
     several = entries.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).filter("lo < hi").select("key")
     live = settle(entries.join(several, "key"), rows.count() * sketches)
     rows_live = live.count()
-    items = settle(docs.join(live.select("node").distinct(), F.col("doc_id") == F.col("node")).select("node", "text").mapInArrow(items_of(k), "node long, items binary"))
+    items = settle(docs.join(live.select("node").distinct(), F.col("doc_id") == F.col("node")).select("node", "text").mapInArrow(items_of(k), "node long, items binary"), WIDE * rows_live)
     first = verified(leader_pairs(live, threshold, rows_live), items, threshold)
     roots = components(copies.unionByName(first), rows_live)
     links = settle(finished(mixed(live, roots, rows_live), items, threshold).distinct(), rows_live)
