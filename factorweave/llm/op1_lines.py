@@ -15,6 +15,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -35,15 +36,67 @@ def line_table(docs: DataFrame, min_words: int) -> DataFrame:
     return rows.select("doc_id", "th", "q", F.col("l.i").alias("i"), F.xxhash64("l.x").alias("k1"), F.xxhash64(F.lit(17), "l.x").alias("k2"), (word_count(F.col("l.x")) >= min_words).alias("alone"))
 
 
-def numbered(df: DataFrame, keys: list[str], rows: int) -> DataFrame:
-    """df with `at`, each row's number in the order of the keys: counted by range partition, a number for each on the driver."""
-    df = settle(df.repartitionByRange(*keys).sortWithinPartitions(*keys).withColumn("at", F.monotonically_increasing_id()), rows)
-    before, shifts = 0, []
-    for part, n in sorted(df.groupBy(F.shiftright("at", 33).alias("part")).count().collect()):
-        shifts.append((part, before - (part << 33)))
-        before += n
-    told = df.sparkSession.createDataFrame(shifts, "part long, shift long")
-    return df.withColumn("part", F.shiftright("at", 33)).join(F.broadcast(told), "part").withColumn("at", F.col("at") + F.col("shift")).drop("part", "shift")
+def fresh(x: np.ndarray, last: int | None) -> tuple[np.ndarray, np.ndarray]:
+    """Rows of sorted keys that begin a group of equal keys, and a group of equal first keys. A row whose second key is `last` is a group of its own."""
+    new = np.append(True, (x[1:] != x[:-1]).any(1))
+    return new if last is None else new | (x[:, 1] == last), np.append(True, x[1:, 0] != x[:-1, 0])
+
+
+def parts_of(batches: Iterator[pa.RecordBatch], keys: list[str]) -> tuple[pa.Table, np.ndarray, np.ndarray, np.ndarray, np.ndarray] | None:
+    """A checkpoint file by `at`: (rows, their keys, number of each range partition in it, its first row, its end)."""
+    batches = [x for x in batches if x.num_rows]
+    if not batches:
+        return None
+    rows = pa.Table.from_batches(batches).sort_by("at")
+    part = rows["at"].to_numpy() >> 33
+    starts = np.flatnonzero(np.append(True, part[1:] != part[:-1]))
+    return rows, np.column_stack([rows[k].to_numpy() for k in keys]), part[starts], starts, np.append(starts[1:], len(part))
+
+
+def ranked(df: DataFrame, keys: list[str], rows: int, last: int | None = None) -> DataFrame:
+    """(doc_id, th, q, rank, tied) of df (PLACE, keys): its ranks, `keys[0]`, split by the other keys. tied: another row has the same keys.
+
+    Rows are sorted once, by range; a group's first row is found where the keys change. A few numbers for each range partition
+    go over the driver, for groups that go on in the next one, and nothing is dealt out again."""
+    order = settle(df.select(*PLACE, *keys).repartitionByRange(*keys, *PLACE).sortWithinPartitions(*keys, *PLACE).withColumn("at", F.monotonically_increasing_id()), rows)
+
+    def ends(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if got := parts_of(batches, keys):
+            _, x, part, starts, stops = got
+            new = fresh(x, last)
+            inner = (np.maximum.accumulate(np.where(n, np.arange(len(x)), 0))[stops - 1] - starts for n in new)
+            yield pa.record_batch([part, stops - starts, *(np.maximum(i, 0) for i in inner), pa.array(x[starts].tolist(), pa.list_(pa.int64())), pa.array(x[stops - 1].tolist(), pa.list_(pa.int64()))], names)
+
+    names = ["part", "n", "low", "base", "first", "final"]
+    before, low, base, final, told = 0, 0, 0, None, []
+    for part, n, inner_low, inner_base, first, end in sorted(order.mapInArrow(ends, "part long, n long, low long, base long, first array<long>, final array<long>").collect()):
+        if final is None or first != final or first[1] == last:
+            low = before
+        if final is None or first[0] != final[0]:
+            base = before
+        told.append((part, before, low, base))
+        low, base = (before + i if i else x for i, x in ((inner_low, low), (inner_base, base)))
+        before, final = before + n, end
+    number, begin, lows, bases = np.array(told, np.int64).reshape(-1, 4).T
+    onward = np.append(lows[1:] < begin[1:], False)
+
+    def ranks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if got := parts_of(batches, keys):
+            table, x, part, starts, stops = got
+            at = np.searchsorted(number, part)
+            place = np.arange(len(x)) + np.repeat(begin[at] - starts, stops - starts)
+            found = []
+            for new, carried in zip(fresh(x, last), (lows, bases)):
+                head = np.where(new, place, 0)
+                head[starts] = carried[at]
+                found.append(np.maximum.accumulate(head))
+            same = found[0] < place
+            more = np.append(same[1:], False)
+            more[stops - 1] = onward[at]
+            table = table.select(PLACE).append_column("rank", pa.array(x[:, 0] + found[0] - found[1])).append_column("tied", pa.array(same | more))
+            yield from table.to_batches(10_000)
+
+    return settle(order.mapInArrow(ranks, "doc_id long, th long, q int, rank long, tied boolean"), rows)
 
 
 def shared_lines(lines: DataFrame) -> DataFrame:
@@ -55,9 +108,7 @@ def shared_lines(lines: DataFrame) -> DataFrame:
 
 def by_line(shared: DataFrame, rows: int) -> DataFrame:
     """(doc_id, th, q, rank, tied): ranks by one line."""
-    order = numbered(shared.select(*PLACE, "k1", "k2"), ["k1", "k2", *PLACE], rows)
-    heads = order.groupBy("k1", "k2").agg(F.min("at").alias("rank"))
-    return settle(order.join(heads, ["k1", "k2"]).select(*PLACE, "rank", F.lit(True).alias("tied")), rows)
+    return ranked(shared.select(*PLACE, F.lit(0).cast("long").alias("rank"), "k1", "k2"), ["rank", "k1", "k2"], rows)
 
 
 def refined(tied: DataFrame, known: DataFrame, step: int, rows: int, last: int) -> DataFrame:
@@ -66,11 +117,7 @@ def refined(tied: DataFrame, known: DataFrame, step: int, rows: int, last: int)
     known: the present ranks of all suffixes; last: a number above all ranks."""
     later = known.select("doc_id", "th", (F.col("q") - step).alias("q"), F.col("rank").alias("next"))
     pairs = tied.select(*PLACE, "rank").join(later, PLACE, "left").withColumn("next", F.coalesce("next", F.lit(last).cast("long")))
-    order = numbered(pairs, ["rank", "next", *PLACE], rows).withColumn("own", F.when(F.col("next") == last, F.col("at")).otherwise(-1))
-    groups = order.groupBy("rank", "next", "own").agg(F.min("at").alias("low"), F.count("*").alias("n"))
-    bases = groups.groupBy("rank").agg(F.min("low").alias("base"))
-    told = groups.join(bases, "rank").select("rank", "next", "own", (F.col("rank") + F.col("low") - F.col("base")).alias("to"), (F.col("n") > 1).alias("tied"))
-    return settle(order.join(told, ["rank", "next", "own"]).select(*PLACE, F.col("to").alias("rank"), "tied"), rows)
+    return ranked(pairs, ["rank", "next"], rows, last)
 
 
 def doubled(shared: DataFrame, rows: int, depth: int | None = None) -> tuple[list[tuple[int, DataFrame]], DataFrame]:
@@ -119,7 +166,7 @@ def suffix_array(shared: DataFrame, rows: int) -> DataFrame:
         for n in ("", "2"):
             at = tied.select(F.col("doc_id").alias(f"doc_id{n}"), F.col("th").alias(f"th{n}"), F.col("q").alias(f"end{n}"), F.col("rank").alias(f"r{n or 1}"))
             out = out.withColumn(f"end{n}", F.col(f"q{n}") + F.col("lcp")).join(at, [f"doc_id{n}", f"th{n}", f"end{n}"], "left")
-        out = out.withColumn("lcp", F.col("lcp") + F.when(F.col("r1") == F.col("r2"), 1 << k).otherwise(0)).select(*deep.columns)
+        out = settle(out.withColumn("lcp", F.col("lcp") + F.when(F.col("r1") == F.col("r2"), 1 << k).otherwise(0)).select(*deep.columns), rows)  # one plan of all rounds fills the driver
     flat = ends.filter("top < 1").select(*PLACE, "rank", (F.col("top") + 1).alias("lcp"))
     return settle(out.select(*PLACE, "rank", "lcp").unionByName(flat), rows)
 
